@@ -6,6 +6,7 @@ import importlib
 
 _OPERATORS = {
     "op2_toxicity_mil": ("toxicity", "op2"),
+    "op3_line_windows": ("line_dedup", "op3"),
 }
 
 
