@@ -75,19 +75,20 @@ def train(texts: list[str], labels: list[int], steps: int = 150, rate: float = 0
     if not len(y) or y.min() == y.max():
         return weights, -12.0
     feats, sents, rows, sent_at = [], [], [], 0
+    n, share = len(y), y.mean()
+    df, toxic_df = np.zeros(DIMS), np.zeros(DIMS)
     for a, _, data, offsets in C.chunks(pa.array(texts, pa.string())):
         f, s, r, _, _ = featurize(data, offsets)
         feats.append(f.astype(np.int32))
         sents.append((s + sent_at).astype(np.int32))
         rows.append(r + a)
         sent_at += len(r)
+        pairs = np.unique((r[s] + a)[:, None] * DIMS + f)
+        df += np.bincount(pairs % DIMS, minlength=DIMS)
+        toxic_df += np.bincount(pairs % DIMS, weights=y[pairs // DIMS], minlength=DIMS)
     f, s, r = np.concatenate(feats), np.concatenate(sents), np.concatenate(rows)
     if not len(r):
         return weights, -12.0
-    n, share = len(y), y.mean()
-    pairs = np.unique(r[s].astype(np.int64)[:, None] * DIMS + f)
-    df = np.bincount(pairs % DIMS, minlength=DIMS)
-    toxic_df = np.bincount(pairs % DIMS, weights=y[pairs // DIMS], minlength=DIMS)
     keep = (toxic_df >= 3) & (toxic_df - df * share > screen * np.sqrt(df * share * (1 - share)))
     used = np.flatnonzero(keep)
     place = np.full(DIMS, -1, np.int32)
