@@ -33,13 +33,28 @@ PARTS = (2, 3, 4)
 PROBE_COST, CANDIDATE_COST = 1.0, 0.4
 
 
-def fingerprint_of(text: str | None, words: int = 3) -> int:
-    """The SimHash of one text; fingerprints() uses it on each row."""
+_LANES = np.uint64(0x0101010101010101)
+
+
+def count_bits(hashes: np.ndarray) -> np.ndarray:
+    """How often each bit is set, of (n, words) 64-bit values: (words, 64). Eight byte counters share a word."""
+    n, words = hashes.shape
+    full = np.zeros((-(-n // 255) * 255, words), np.uint64)
+    full[:n] = hashes
+    out = np.empty((words, 8, 8), np.int64)
+    for b in range(8):
+        sums = ((full >> np.uint64(b)) & _LANES).reshape(-1, 255, words).sum(axis=1)
+        out[:, :, b] = np.ascontiguousarray(sums).view(np.uint8).reshape(-1, words, 8).sum(axis=0, dtype=np.int64)
+    return out.reshape(words, 64)
+
+
+def fingerprint_of(text: str | None, words: int = 3, width: int = 1) -> np.ndarray:
+    """The SimHash of one text as `width` 64-bit values; the first is that of the plain 64-bit SimHash."""
     import xxhash
 
     tokens = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not tokens:
-        return 0
+        return np.zeros(width, np.uint64)
     data = b" ".join(tokens)
     ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1) - 1
     starts = np.append(0, ends[:-1] + 1)
@@ -47,24 +62,27 @@ def fingerprint_of(text: str | None, words: int = 3) -> int:
         starts, ends = starts[: len(tokens) - words + 1], ends[words - 1 :]
     else:
         starts, ends = starts[:1], ends[-1:]
-    digest, total, n = xxhash.xxh64_intdigest, np.zeros(BITS, np.int64), len(starts)
-    for at in range(0, n, 1 << 16):
-        hashes = np.array([digest(data[a:b], 42) for a, b in zip(starts[at : at + (1 << 16)].tolist(), ends[at : at + (1 << 16)].tolist(), strict=True)], "<u8")
-        total += np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
-    return int.from_bytes(np.packbits(2 * total > n, bitorder="little").tobytes(), "little")
+    digest, total, n = xxhash.xxh64_intdigest, np.zeros((width, 64), np.int64), len(starts)
+    for at in range(0, n, 1 << 14):
+        hashes = np.array([digest(data[a:b], 42) for a, b in zip(starts[at : at + (1 << 14)].tolist(), ends[at : at + (1 << 14)].tolist(), strict=True)], np.uint64)
+        wide = [hashes] + [C.mix(hashes + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)) for k in range(1, width)]
+        total += count_bits(np.stack(wide, axis=1))
+    return np.packbits(2 * total > n, axis=1, bitorder="little").view("<u8").ravel()
 
 
-def fingerprints(docs: DataFrame, words: int = 3) -> DataFrame:
-    """(_k, _t, fp): id with null as the largest, hash of the text, fingerprint as a signed long."""
+def fingerprints(docs: DataFrame, words: int = 3, width: int = 1) -> DataFrame:
+    """(_k, _t, fp): id with null as the largest, hash of the text, fingerprint as signed longs (one long for width 1)."""
     ship(docs.sparkSession)
 
     def run(batches):
         for batch in batches:
-            # the codes of a batch, as signed 64-bit numbers
-            codes = np.fromiter((fingerprint_of(x, words) for x in batch.column(2).to_pylist()), np.uint64, batch.num_rows)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(codes.view(np.int64))], names=["_k", "_t", "fp"])
+            found = [fingerprint_of(x, words, width) for x in batch.column(2).to_pylist()]
+            flat = np.concatenate([np.zeros(0, np.uint64), *found]).view(np.int64)
+            column = pa.array(flat) if width == 1 else pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, width), pa.int32()), pa.array(flat))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column], names=["_k", "_t", "fp"])
 
-    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("_k", "_t", "fp")])
+    kind = T.LongType() if width == 1 else T.ArrayType(T.LongType())
+    schema = T.StructType([T.StructField("_k", T.LongType()), T.StructField("_t", T.LongType()), T.StructField("fp", kind)])
     return docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
 
 
@@ -147,10 +165,38 @@ def links(distinct: DataFrame, limit: int = 3) -> DataFrame:
     return near.select("a", "b").distinct()
 
 
-def near_groups(prints: DataFrame, limit: int = 3) -> DataFrame:
-    """(fp, component): the smallest _k that is reachable from each fingerprint."""
-    nodes = C.cut(prints.groupBy("fp").agg(F.min("_k").alias("lo")))
-    roots = components(links(nodes.select("fp"), limit)).withColumnRenamed("node", "fp")
+def wide_links(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> DataFrame:
+    """(a, b) with a < b for nodes (fp: id, wide: array<long>) that differ in at most that share of their bits.
+
+    Each 64-bit value is divided into parts of correlated bits, all with threshold 0; that finds every pair of
+    up to parts * width - 1 differing bits, and most beyond. A first check on two values runs inside the join.
+    """
+    picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).collect()], np.int64).reshape(-1, width).view(np.uint64)
+    keys, slot = [], 0
+    for w in range(width):
+        for part in group_bits(np.ascontiguousarray(picked[:, w]), parts) if len(picked) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
+            keys.append(F.struct(F.lit(slot).alias("part"), F.col("wide")[w].bitwiseAND(F.lit(_signed(sum(1 << b for b in part)))).alias("key")))
+            slot += 1
+    rows = nodes.select("fp", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), F.explode(F.array(*keys)).alias("x")).select("fp", "u", "v", "x.part", "x.key")
+    a, b = rows.alias("a"), rows.alias("b")
+    apart = F.bit_count(F.col("a.u").bitwiseXOR(F.col("b.u"))) + F.bit_count(F.col("a.v").bitwiseXOR(F.col("b.v")))
+    found = a.join(b, (F.col("a.part") == F.col("b.part")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (apart <= int(128 * (accept + 0.16))))
+    pairs = found.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.count("*").alias("hits"))
+    left, right = nodes.select(F.col("fp").alias("a"), F.col("wide").alias("x")), nodes.select(F.col("fp").alias("b"), F.col("wide").alias("y"))
+    total = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(width)), F.lit(0))
+    return pairs.join(left, "a").join(right, "b").where(total <= int(accept * 64 * width)).select("a", "b")
+
+
+def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0) -> DataFrame:
+    """(fp, component): the smallest _k that is reachable from each fingerprint (for wide ones, from its hash)."""
+    if width == 1:
+        nodes = C.cut(prints.groupBy("fp").agg(F.min("_k").alias("lo")))
+        found = links(nodes.select("fp"), limit)
+    else:
+        wide = C.cut(prints.groupBy(F.xxhash64("fp").alias("id"), "fp").agg(F.min("_k").alias("lo")))
+        found = wide_links(wide.select(F.col("id").alias("fp"), F.col("fp").alias("wide")), width, accept)
+        nodes = wide.select(F.col("id").alias("fp"), "lo")
+    roots = components(found).withColumnRenamed("node", "fp")
     rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
     return rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component")), "root").select("fp", "component")
 
@@ -165,10 +211,19 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prints.join(near_groups(prints), "fp").select(null("_k").alias("doc_id"), hex_of(F.col("fp")).alias("fingerprint"), null("component").alias("component_id"))
 
 
+#: The stage's fingerprint: 16 values over shingles of five words; texts of similarity 0.8 differ in about 15 % of its bits.
+STAGE = {"words": 5, "width": 16}
+STAGE_ACCEPT = 0.155
+
+
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of smallest id of each group, unchanged; identical rows are one document."""
-    prints = C.cut(fingerprints(docs))
-    best = prints.join(near_groups(prints), "fp").where(F.col("_k") == F.col("component")).groupBy("component").agg(F.min("_t").alias("_t"), F.count("*").alias("n"))
+    """The document of smallest id of each group, unchanged; identical rows are one document.
+
+    Groups are linked by fingerprints of 1,024 bits over five-word shingles at the distance of a similarity of 0.8.
+    """
+    prints = C.cut(fingerprints(docs, **STAGE))
+    ids = prints.select("_k", "_t", F.xxhash64("fp").alias("fp"))
+    best = ids.join(near_groups(prints, width=STAGE["width"], accept=STAGE_ACCEPT), "fp").where(F.col("_k") == F.col("component")).groupBy("component").agg(F.min("_t").alias("_t"), F.count("*").alias("n"))
     best = C.cut(best.select(F.col("component").alias("_k"), "_t", "n"))
     keyed = docs.select(F.struct("*").alias("row"), C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"))
     kept = keyed.join(best, ["_k", "_t"])
