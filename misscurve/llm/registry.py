@@ -8,6 +8,7 @@ _OPERATORS = {
     "op2_toxicity_mil": ("toxicity", "op2"),
     "op3_line_windows": ("line_dedup", "op3"),
     "op6_hash_mix": ("mixing", "op6"),
+    "op7_merge_replay": ("bpe", "op7"),
     "op10_simhash_pigeonhole": ("simhash", "op10"),
 }
 
