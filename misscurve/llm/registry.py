@@ -5,6 +5,7 @@ from __future__ import annotations
 import importlib
 
 _OPERATORS = {
+    "op1_cover_anchors": ("substrings", "op1"),
     "op2_toxicity_mil": ("toxicity", "op2"),
     "op3_line_windows": ("line_dedup", "op3"),
     "op6_hash_mix": ("mixing", "op6"),
