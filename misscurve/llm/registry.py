@@ -10,6 +10,7 @@ _OPERATORS = {
     "op3_line_windows": ("line_dedup", "op3"),
     "op6_hash_mix": ("mixing", "op6"),
     "op7_merge_replay": ("bpe", "op7"),
+    "op8_adaptive_rules": ("quality", "op8"),
     "op10_simhash_pigeonhole": ("simhash", "op10"),
 }
 
