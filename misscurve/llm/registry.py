@@ -11,6 +11,7 @@ _OPERATORS = {
     "op6_hash_mix": ("mixing", "op6"),
     "op7_merge_replay": ("bpe", "op7"),
     "op8_adaptive_rules": ("quality", "op8"),
+    "op9_imatch": ("imatch", "op9"),
     "op10_simhash_pigeonhole": ("simhash", "op10"),
 }
 
