@@ -23,6 +23,7 @@ from misscurve.llm import common as C
 
 LOW, HIGH = 0.005, 0.03
 FEW = 4
+LOAD = 8
 #: (rate of a subset, subsets) of each tier
 TIERS = ((4, 8), (16, 16), (64, 16), (256, 16), (1024, 16))
 CELLS = sum(n for _, n in TIERS)
@@ -80,6 +81,11 @@ def fingerprint(text: Column, band: list[int]) -> Column:
 
     def cells(terms):
         out, seed = [], 0
+
+        def light(tier, rate, many):
+            # a subset of more than LOAD expected terms tells no edited text from another one
+            return F.when(F.size(terms) <= LOAD * rate, tier).otherwise(F.array_repeat(F.lit(None).cast("int"), many))
+
         for rate, many in TIERS:
             seed += 1
 
@@ -90,10 +96,10 @@ def fingerprint(text: Column, band: list[int]) -> Column:
 
             if rate < many:  # subsets overlap: each draws for itself
                 draw = lambda j: C.let(F.filter(terms, lambda h: F.pmod(F.xxhash64(h, j), F.lit(rate)) == 0), lambda t: F.when(F.size(t) > 0, F.hash(t)))  # noqa: B023, E731
-                out.append(F.transform(F.sequence(F.lit(0), F.lit(many - 1)), draw))
+                out.append(light(F.transform(F.sequence(F.lit(0), F.lit(many - 1)), draw), rate, many))
             else:  # the first `many` of `rate` cells
                 cell = F.filter(F.transform(terms, lambda h: F.struct(F.pmod(F.xxhash64(h, F.lit(1000 + seed)), F.lit(rate)).alias("c"), h.alias("h"))), lambda x: x["c"] < many)  # noqa: B023
-                out.append(C.let(cell, lambda kept: tier(kept)))  # noqa: B023
+                out.append(light(C.let(cell, tier), rate, many) if rate * many < 2**14 else C.let(cell, tier))
         return F.concat(*out)
 
     def choose(terms):
