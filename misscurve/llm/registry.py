@@ -8,6 +8,7 @@ _OPERATORS = {
     "op1_cover_anchors": ("substrings", "op1"),
     "op2_toxicity_mil": ("toxicity", "op2"),
     "op3_line_windows": ("line_dedup", "op3"),
+    "op4_crf_blocks": ("extract", "op4"),
     "op5_brown_classes": ("brown", "op5"),
     "op6_hash_mix": ("mixing", "op6"),
     "op7_merge_replay": ("bpe", "op7"),
