@@ -1,12 +1,36 @@
-"""Toxicity, line dedup, SimHash near-dedup, mixing, byte-level BPE: one corpus run."""
+"""One corpus run: toxicity, line dedup, SimHash near-dedup, mixing, byte-level BPE.
+
+Each stage takes (spark, docs, sf_dir) and works on all rows that the one before it kept. All but the last return
+the columns of `documents`; the last returns the encoded documents. run() writes each stage's rows as Parquet
+into the shared folder that the session names for checkpoints, and reads them again as the next stage's input.
+"""
 
 from __future__ import annotations
 
-from misscurve.llm import toxicity
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+from misscurve.llm import bpe, common, line_dedup, mixing, simhash, toxicity
+
+STAGES = [
+    ("toxicity", toxicity.stage),
+    ("line dedup", line_dedup.stage),
+    ("simhash near-dedup", simhash.stage),
+    ("source mixing", mixing.stage),
+    ("byte-level bpe", bpe.stage),
+]
 
-STAGES = [("toxicity", toxicity.stage)]
+# The first stage is a trained model, so that SQL cannot express the rows; the tests hold each stage against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = common.load(spark, sf_dir, "documents")
+    folder = f"{common.shared_folder(spark)}/corpus-{uuid.uuid4().hex}"
+    for k, (_, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs.write.parquet(f"{folder}/{k}")
+            docs = spark.read.parquet(f"{folder}/{k}")
+    return docs
