@@ -30,8 +30,8 @@ from misscurve.session import ship
 
 NONE = np.int64(1 << 30)
 BAND = 6
-CHUNK = 8 << 20
-MOST_PIECES = 400_000
+CHUNK = 6 << 20
+MOST_PIECES = 250_000
 
 
 class Vocabulary:
@@ -53,7 +53,7 @@ class Vocabulary:
         self.of_byte = np.array([rank[bytes([b])] for b in range(256)], np.int64)
 
     def pair_rank(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        key = a << 20 | b
+        key = a.astype(np.int64) << 20 | b
         at = np.searchsorted(self.keys, key)
         return np.where(self.keys[at] == key, self.values[at], NONE)
 
@@ -64,11 +64,11 @@ class Vocabulary:
         lengths = np.fromiter(map(len, pieces), np.int64, len(pieces))
         data = np.frombuffer(b"".join(pieces), np.uint8)
         n, ends = len(data), np.cumsum(lengths)
-        token = np.append(self.of_byte[data], np.int64((1 << 20) - 1))
-        after, before = np.arange(1, n + 2), np.arange(-1, n)
+        token = np.append(self.of_byte[data], (1 << 20) - 1).astype(np.int32)
+        after, before = np.arange(1, n + 2, dtype=np.int32), np.arange(-1, n, dtype=np.int32)
         after[ends - 1] = n
         before[ends - lengths] = n
-        rank = np.append(self.pair_rank(token[:n], token[after[:n]]), NONE)
+        rank = np.append(self.pair_rank(token[:n], token[after[:n]]), NONE).astype(np.int32)
         dead = np.zeros(n + 1, bool)
         waiting: list[list[np.ndarray]] = [[] for _ in range((len(self.tokens) >> BAND) + 1)]
 
@@ -93,7 +93,7 @@ class Vocabulary:
                 index.setdefault(r, []).append(group)
             return new
 
-        put(np.arange(n))
+        put(np.arange(n, dtype=np.int32))
         for band in range(len(waiting)):
             if not waiting[band]:
                 continue
@@ -166,7 +166,8 @@ class Encoder:
         self.forget()
 
     def forget(self) -> None:
-        self.number, self.ids, self.text, self.raw, self.count = Numbered(), [], [], [], np.zeros(0, np.int64)
+        self.number, self.text, self.raw = Numbered(), [], []
+        self.flat, self.count, self.start = np.zeros(0, np.int32), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
     def learn(self) -> None:
         """Encodes the pieces that were numbered since the last call, together."""
@@ -176,13 +177,19 @@ class Encoder:
         for c in counts.tolist():
             own = flat[at : at + c]
             at += c
-            self.ids.append(own)
             self.text.append(" ".join([names[i] for i in own]))
             self.raw.append(b"".join([tokens[i] for i in own]))
+        self.start = np.concatenate([self.start, len(self.flat) + np.cumsum(counts) - counts])
+        self.flat = np.concatenate([self.flat, ids.astype(np.int32)])
         self.count = np.concatenate([self.count, counts])
 
+    def ids_of(self, pieces: np.ndarray) -> np.ndarray:
+        """The ids of a text from its piece numbers."""
+        many = self.count[pieces]
+        return self.flat[np.repeat(self.start[pieces] - np.cumsum(many) + many, many) + np.arange(many.sum())]
+
     def encode(self, texts: list[str]) -> list[np.ndarray]:
-        """Piece numbers of each text; ids, text, raw and count are by piece number."""
+        """Piece numbers of each text; text, raw and count are by piece number."""
         if len(self.number) > MOST_PIECES:
             self.forget()
         number = self.number.__getitem__
@@ -219,8 +226,12 @@ def encode(docs: DataFrame, path: str, pattern: str, ids: bool = True) -> DataFr
                     pa.array([hashlib.sha256(b"".join([raw[i] for i in x.tolist()])).hexdigest() for x in found]),
                 ]
                 if ids:
-                    columns.append(pa.array([[t for i in x.tolist() for t in enc.ids[i]] for x in found], pa.list_(pa.int32())))
+                    lists = [enc.ids_of(x) for x in found]
+                    offsets = np.cumsum([0, *map(len, lists)])
+                    columns.append(pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(lists))))
                 yield pa.RecordBatch.from_arrays(columns, names=["row", "n_tokens", "ids_sha256", "decoded_sha256", *["ids"] * ids])
+                del columns, found, texts
+        enc.forget()  # the worker lives on for other tasks
 
     schema = T.StructType([T.StructField("row", docs.schema), T.StructField("n_tokens", T.LongType()), T.StructField("ids_sha256", T.StringType()), T.StructField("decoded_sha256", T.StringType())] + [T.StructField("ids", T.ArrayType(T.IntegerType()))] * ids)
     return docs.select(F.struct("*").alias("row"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
