@@ -89,10 +89,10 @@ def fingerprint(text: Column, band: list[int]) -> Column:
         for rate, many in TIERS:
             seed += 1
 
-            def tier(kept, rate=rate, many=many):
+            def tier(kept):
                 in_cell = lambda j: F.filter(kept, lambda x: x["c"] == j)
                 one = lambda j: C.let(in_cell(j), lambda t: F.when(F.size(t) > 0, F.hash(t)))
-                return F.transform(F.sequence(F.lit(0), F.lit(many - 1)), one)
+                return F.transform(F.sequence(F.lit(0), F.lit(many - 1)), one)  # noqa: B023
 
             if rate < many:  # subsets overlap: each draws for itself
                 draw = lambda j: C.let(F.filter(terms, lambda h: F.pmod(F.xxhash64(h, j), F.lit(rate)) == 0), lambda t: F.when(F.size(t) > 0, F.hash(t)))  # noqa: B023, E731
