@@ -73,6 +73,18 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def release(spark: SparkSession) -> None:
+    """Lets the cleaner delete the shuffle files of frames that nothing refers to any more.
+
+    Spark deletes them when the driver collects its garbage, which a driver with little to do seldom does; between two
+    phases of an operator that are cut by a checkpoint, that would keep the files of both on disk.
+    """
+    import gc
+
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def small(df: DataFrame, most: int = 100_000) -> DataFrame:
     """df, cut and counted; with a broadcast hint only if it has at most so many rows."""
     df = cut(df)

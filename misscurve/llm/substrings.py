@@ -4,9 +4,10 @@ A difference cover D modulo v has for every shift d two members that differ by d
 share `window` words at places i and j therefore share an anchor: the window - v + 1 words at i + e
 and j + e, for an e < v with both places in D modulo v. So only places of D are hashed. Anchors
 that occur in documents of different ids are extended: every whole window around such an anchor gets a
-128-bit code, and a window whose code also occurs under a smaller id is a repeat. Covered places are merged, and
+code of 79 bits, and a window whose code also occurs under a smaller id is a repeat. Covered places are merged, and
 words under them go. A partial aggregate keeps hot anchors and windows to one row a task, and the
-joins back to their documents can be split by adaptive execution; no pairs of documents are made.
+joins back to their documents can be split by adaptive execution; no pairs of documents are made. Whole copies are
+found by their text's hash beforehand and need no windows.
 
 Defined cases: words are unchanged runs outside 0x20 and 0x09-0x0D; null text has none; a null
 doc_id counts as the largest id; rows of equal id are one document, neither earlier; fewer words than a window
@@ -20,6 +21,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -65,7 +67,7 @@ def _fitting(first: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np
 
 
 def anchors(keyed: DataFrame, window: int, period: int) -> DataFrame:
-    """(h, _k, _t, place) of each anchor of rows (_k, _t, text)."""
+    """(h, _k, _t, place) of each anchor of rows (_k, _t, text). _t tells rows of one id with different texts apart."""
     cover = np.zeros(period, bool)
     cover[difference_cover(period)] = True
     length = window - period + 1
@@ -84,16 +86,19 @@ def anchors(keyed: DataFrame, window: int, period: int) -> DataFrame:
                     names=["h", "_k", "_t", "place"],
                 )
 
-    return keyed.mapInArrow(run, "h long, _k long, _t long, place int")
+    return keyed.mapInArrow(run, "h long, _k long, _t int, place int")
 
 
 def candidate_windows(found: DataFrame, window: int, period: int) -> DataFrame:
-    """(a, b, _k, _t, place) of each whole window around the anchors of rows (_k, _t, text, anchors)."""
+    """(a, b, _k, _t, place) of each whole window around the anchors of rows (_k, _t, row, anchors).
+
+    a and b are 64 and 15 bits of two independent codes.
+    """
     length = window - period + 1
 
     def run(batches):
         for batch in batches:
-            for a, b, data, offsets in C.chunks(batch.column(2)):
+            for a, b, data, offsets in C.chunks(pa.compute.struct_field(batch.column(2), "text")):
                 code, _, _, _, first = word_codes(data, offsets)
                 lists = batch.column(3).slice(a, b - a)
                 own = np.asarray(lists.flatten(), np.int64)
@@ -107,24 +112,45 @@ def candidate_windows(found: DataFrame, window: int, period: int) -> DataFrame:
                 keep = near[at]
                 at, rows, place = at[keep], rows[keep], place[keep]
                 index = pa.array(rows)
+                second = (window_codes(code, at, window, SECOND_BASE) >> np.uint64(49)).astype(np.int16)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(window_codes(code, at, window).view(np.int64)), pa.array(window_codes(code, at, window, SECOND_BASE).view(np.int64)), batch.column(0).slice(a, b - a).take(index), batch.column(1).slice(a, b - a).take(index), pa.array(place.astype(np.int32))],
+                    [pa.array(window_codes(code, at, window).view(np.int64)), pa.array(second), batch.column(0).slice(a, b - a).take(index), batch.column(1).slice(a, b - a).take(index), pa.array(place.astype(np.int32))],
                     names=["a", "b", "_k", "_t", "place"],
                 )
 
-    return found.select("_k", "_t", "text", "anchors").mapInArrow(run, "a long, b long, _k long, _t long, place int")
+    return found.select("_k", "_t", "row", "anchors").mapInArrow(run, "a long, b short, _k long, _t int, place int")
+
+
+def keyed_rows(docs: DataFrame) -> DataFrame:
+    """(row, _k, _t): the row with a string `text`, its id and a hash of the text."""
+    text = F.col("text").cast("string")
+    return docs.withColumn("text", text).select(F.struct("*").alias("row"), C.order_id(F.col("doc_id")).alias("_k"), F.hash(text).alias("_t"))
+
+
+def later_copies(docs: DataFrame) -> DataFrame:
+    """(_k, _t) of documents whose whole text also stands under a smaller id: all their windows are repeats."""
+    text = F.col("text").cast("string")
+    narrow = docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.hash(text).alias("_t"), F.xxhash64(text).alias("x"), F.length(text).alias("n"))
+    first = narrow.groupBy("x", "n").agg(F.min("_k").alias("lo"), F.max("_k").alias("hi")).where("lo < hi")
+    return narrow.join(first, ["x", "n"]).where(F.col("_k") > F.col("lo")).select("_k", "_t").distinct()
+
+
+def shared_anchors(docs: DataFrame, window: int, period: int) -> DataFrame:
+    """(_k, _t, anchors): the places of each document's anchors that documents of different ids hold, cut."""
+    text = F.col("text").cast("string")
+    every = anchors(docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.hash(text).alias("_t"), text.alias("text")), window, period)
+    shared = every.groupBy("h").agg(F.min("_k").alias("lo"), F.max("_k").alias("hi")).where("lo < hi").select("h")
+    return C.cut(every.join(shared, "h").groupBy("_k", "_t").agg(F.collect_set("place").alias("anchors")))
 
 
-def repeats(docs: DataFrame, window: int = WINDOW, period: int = PERIOD) -> DataFrame:
-    """(_k, _t, places): the window places of each document that also start under a smaller id."""
+def repeats(docs: DataFrame, copies: DataFrame, window: int = WINDOW, period: int = PERIOD) -> DataFrame:
+    """(_k, _t, places): the window places of each document, later copies apart, that also start under a smaller id; cut."""
     ship(docs.sparkSession)
-    keyed = docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), F.col("text").cast("string").alias("text"))
-    all_anchors = anchors(keyed, window, period)
-    shared = all_anchors.groupBy("h").agg(F.min("_k").alias("lo"), F.max("_k").alias("hi")).where("lo < hi").select("h")
-    marked = all_anchors.join(shared, "h").groupBy("_k", "_t").agg(F.collect_set("place").alias("anchors"))
-    windows = C.cut(candidate_windows(keyed.join(marked, ["_k", "_t"]), window, period))
+    marked = shared_anchors(docs, window, period)
+    C.release(docs.sparkSession)
+    windows = candidate_windows(keyed_rows(docs.select("doc_id", "text")).join(marked, ["_k", "_t"]).join(copies, ["_k", "_t"], "left_anti"), window, period)
     first = windows.groupBy("a", "b").agg(F.min("_k").alias("lo"), F.max("_k").alias("hi")).where("lo < hi").select("a", "b", "lo")
-    return windows.join(first, ["a", "b"]).where(F.col("_k") > F.col("lo")).groupBy("_k", "_t").agg(F.collect_set("place").alias("places"))
+    return C.cut(windows.join(first, ["a", "b"]).where(F.col("_k") > F.col("lo")).groupBy("_k", "_t").agg(F.collect_set("place").alias("places")))
 
 
 RESULT = "n_words long, n_removed long, kept_sha256 string, kept string, spans array<struct<first:int,last:int>>"
@@ -132,17 +158,21 @@ RESULT = "n_words long, n_removed long, kept_sha256 string, kept string, spans a
 
 def dedup(docs: DataFrame, window: int = WINDOW, period: int = PERIOD, texts: bool = True) -> DataFrame:
     """`row` (the input row), n_words, n_removed, kept_sha256, spans of removed words and, on request, the kept text."""
-    keyed = docs.select(F.struct("*").alias("row"), C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"))
-    joined = keyed.join(repeats(docs, window, period), ["_k", "_t"], "left").select("row", F.col("row.text").cast("string").alias("text"), "places")
+    keyed, copies = keyed_rows(docs), C.cut(later_copies(docs))
+    marks = repeats(docs, copies, window, period)
+    C.release(docs.sparkSession)
+    joined = keyed.join(marks, ["_k", "_t"], "left").join(copies.withColumn("copy", F.lit(True)), ["_k", "_t"], "left").select("row", "places", F.coalesce("copy", F.lit(False)).alias("copy"))
 
     def run(batches):
         kind = pa.list_(pa.struct([("first", pa.int32()), ("last", pa.int32())]))
         for batch in batches:
             out: dict[str, list] = {"n_words": [], "n_removed": [], "kept_sha256": [], "kept": [], "spans": []}
-            for text, places in zip(batch.column(1), batch.column(2), strict=True):
+            for text, places, copy in zip(pa.compute.struct_field(batch.column(0), "text"), batch.column(1), batch.column(2), strict=True):
                 words = (text.as_py() or "").encode("utf-8", "surrogatepass").split()
                 spans = []
-                if places.is_valid:
+                if copy.as_py() and len(words) >= window:
+                    spans, kept = [(0, len(words))], []
+                elif places.is_valid:
                     at = np.sort(np.asarray(places.values, np.int64))
                     cuts = np.flatnonzero(np.diff(at) > window) + 1
                     spans = [(int(x[0]), int(x[-1]) + window) for x in np.split(at, cuts)]
@@ -162,7 +192,7 @@ def dedup(docs: DataFrame, window: int = WINDOW, period: int = PERIOD, texts: bo
             types = [pa.int64(), pa.int64(), pa.string(), pa.string(), kind]
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(v, t) for v, t in zip(out.values(), types, strict=True)]], names=["row", *out])
 
-    schema = T.StructType([T.StructField("row", docs.schema), *T.StructType.fromDDL(RESULT).fields])
+    schema = T.StructType([T.StructField("row", keyed.schema["row"].dataType), *T.StructType.fromDDL(RESULT).fields])
     return joined.mapInArrow(run, schema)
 
 
