@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from misscurve.functions.windows import asof, below, draw
+from misscurve.functions.windows import asof, assign_clock, below, draw
 from misscurve.operators.exact import exact_curve, simulate, stack_depths
 from misscurve.operators.histogram import KEYS, reuse_histogram, reuse_times
 from misscurve.operators.solver import curve_from_estimated_depth, ratio
@@ -92,7 +92,7 @@ def prune(values: DataFrame, delta: float) -> DataFrame:
             alive = kept
         return pd.DataFrame(out, columns=["start", "batch", "value"])
 
-    return values.groupBy(F.lit(1)).applyInPandas(run, "start int, batch int, value double")
+    return values.withColumn("_all", F.lit(1)).groupBy("_all").applyInPandas(run, "start int, batch int, value double")
 
 
 def ladder_histogram(values: DataFrame, lengths: DataFrame) -> DataFrame:
@@ -148,7 +148,8 @@ def spatial_curve(trace: DataFrame, sizes: DataFrame, rate: float | None = None,
     """(program, c, miss_ratio): depths of the kept accesses, divided by the rate. `adjust` gives the difference between
     expected and kept accesses to the smallest depth."""
     kept, share = spatial_sample(trace, rate, size, seed)
-    depths = stack_depths(kept, how)
+    # the kept accesses on a clock of their own: depths count kept blocks only
+    depths = stack_depths(assign_clock(kept, ["t"], F.expr("t div 65536"), KEYS), how)
     hist = depths.groupBy("program", "depth").agg(F.count("*").cast("double").alias("cnt"))
     if adjust:
         total = n if n is not None else trace.count()

@@ -20,7 +20,7 @@ from misscurve.session import ship
 
 
 def stack_depths(trace: DataFrame, how: str = "dominance", keys: Sequence[str] = KEYS, span: int = 4096) -> DataFrame:
-    """(keys, t, block, depth): 'rangejoin' (small reuse times), 'dominance' (distributed) or 'tree' (one task a key)."""
+    """(keys, t, block, depth): 'rangejoin' (small reuse times), 'dominance' (distributed, needs a dense clock) or 'tree' (one task a key)."""
     if how == "tree":
         return _tree(trace, keys)
     w = Window.partitionBy(*keys, "block").orderBy("t")
