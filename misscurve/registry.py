@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 Query = Callable[[SparkSession, str], DataFrame]
 _QUERIES: dict[str, Query] = {}
 _SQL: dict[str, str] = {}
-_MODULES = ("methods", "samplers", "baselines", "measures", "workloads")
+_MODULES = ("methods", "samplers", "baselines", "measures", "workloads", "relational", "online")
 
 
 def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
