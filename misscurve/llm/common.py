@@ -80,9 +80,12 @@ def release(spark: SparkSession) -> None:
     phases of an operator that are cut by a checkpoint, that would keep the files of both on disk.
     """
     import gc
+    import time
 
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # what the first round frees may hold more
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.5)
 
 
 def small(df: DataFrame, most: int = 100_000) -> DataFrame:
