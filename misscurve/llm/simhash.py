@@ -169,7 +169,8 @@ def wide_links(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> D
     """(a, b) with a < b for nodes (fp: id, wide: array<long>) that differ in at most that share of their bits.
 
     Each 64-bit value is divided into parts of correlated bits, all with threshold 0; that finds every pair of
-    up to parts * width - 1 differing bits, and most beyond. A first check on two values runs inside the join.
+    up to parts * width - 1 differing bits, and most beyond. A first check on two values runs inside the join. Links inside
+    a group that is already connected are left out.
     """
     picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).collect()], np.int64).reshape(-1, width).view(np.uint64)
     keys, slot = [], 0
@@ -177,14 +178,28 @@ def wide_links(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> D
         for part in group_bits(np.ascontiguousarray(picked[:, w]), parts) if len(picked) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
             keys.append(F.struct(F.lit(slot).alias("part"), F.col("wide")[w].bitwiseAND(F.lit(_signed(sum(1 << b for b in part)))).alias("key")))
             slot += 1
-    rows = nodes.select("fp", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), F.explode(F.array(*keys)).alias("x")).select("fp", "u", "v", "x.part", "x.key")
+    def rows_of(frame: DataFrame, *more: str) -> DataFrame:
+        return frame.select("fp", *more, F.explode(F.array(*keys)).alias("x")).select("fp", *more, "x.part", "x.key")
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        left, right = nodes.select(F.col("fp").alias("a"), F.col("wide").alias("x")), nodes.select(F.col("fp").alias("b"), F.col("wide").alias("y"))
+        total = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(width)), F.lit(0))
+        return pairs.join(left, "a").join(right, "b").where(total <= int(accept * 64 * width)).select("a", "b")
+
+    # Dense groups first: a node that shares two buckets with their smallest node is checked against it alone. Pairs
+    # inside the groups that come of this need no link of their own; all others are compared below.
+    rows = rows_of(nodes)
+    first = rows.groupBy("part", "key").agg(F.min("fp").alias("a"), F.max("fp").alias("top")).where("a < top").select("part", "key", "a")
+    stars = rows.join(first, ["part", "key"]).where(F.col("fp") > F.col("a")).groupBy("a", F.col("fp").alias("b")).agg(F.count("*").alias("hits")).where("hits >= 2").select("a", "b")
+    stars = C.cut(verified(stars))
+    roots = components(stars).withColumnRenamed("node", "fp")
+    rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "wide", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), F.coalesce("root", "fp").alias("root")))
+    rows = rows_of(rooted, "u", "v", "root")
     a, b = rows.alias("a"), rows.alias("b")
     apart = F.bit_count(F.col("a.u").bitwiseXOR(F.col("b.u"))) + F.bit_count(F.col("a.v").bitwiseXOR(F.col("b.v")))
-    found = a.join(b, (F.col("a.part") == F.col("b.part")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (apart <= int(128 * (accept + 0.16))))
-    pairs = found.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.count("*").alias("hits"))
-    left, right = nodes.select(F.col("fp").alias("a"), F.col("wide").alias("x")), nodes.select(F.col("fp").alias("b"), F.col("wide").alias("y"))
-    total = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(width)), F.lit(0))
-    return pairs.join(left, "a").join(right, "b").where(total <= int(accept * 64 * width)).select("a", "b")
+    found = a.join(b, (F.col("a.part") == F.col("b.part")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (F.col("a.root") != F.col("b.root")) & (apart <= int(128 * (accept + 0.16))))
+    pairs = found.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.count("*").alias("hits")).select("a", "b")
+    return stars.unionByName(verified(pairs))
 
 
 def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0) -> DataFrame:
