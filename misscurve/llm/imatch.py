@@ -142,16 +142,18 @@ def next_of(rows: DataFrame) -> DataFrame:
 def edit_likeness(docs: DataFrame, part: int = 3) -> DataFrame:
     """doc_id, n_chars, edited_sha256, both fingerprints, near_edited and near_next of each document."""
     band = lexicon(docs)
+    C.release(docs.sparkSession)
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     base = docs.select("doc_id", C.order_id(F.col("doc_id")).alias("_k"), text.alias("text")).withColumn("_t", F.xxhash64("text"))
     narrow = base.select("_k", "_t", F.length("text").cast("long").alias("n")).distinct()
     pairs = next_of(narrow)
-    full = base.select("doc_id", "_k", "_t", "text", fingerprint(F.col("text"), band).alias("fp"))
+    # both joins below take the same columns by the same key, so that the texts are shuffled once
+    full = base.select("_k", "_t", "text", fingerprint(F.col("text"), band).alias("fp"))
     # each document hands its next one's opening and fingerprint over
     asked = pairs.select(F.col("next_k").alias("_k"), F.col("next_t").alias("_t"), F.col("_k").alias("own_k"), F.col("_t").alias("own_t"), F.expr(f"n div {part}").cast("int").alias("need"))
     given = full.join(asked, ["_k", "_t"]).groupBy(F.col("own_k").alias("_k"), F.col("own_t").alias("_t")).agg(F.first(F.struct(F.expr("left(text, need)").alias("opening"), "need", "fp")).alias("next"))
     joined = full.join(given, ["_k", "_t"])
-    edited = joined.select("doc_id", F.length("text").cast("long").alias("n_chars"), "fp", F.col("next.fp").alias("next_fp"), F.concat(F.expr("left(text, length(text) - next.need)"), F.col("next.opening")).alias("edited"))
+    edited = joined.select(F.when(F.col("_k") != C.NULL_ID, F.col("_k")).alias("doc_id"), F.length("text").cast("long").alias("n_chars"), "fp", F.col("next.fp").alias("next_fp"), F.concat(F.expr("left(text, length(text) - next.need)"), F.col("next.opening")).alias("edited"))
     both = edited.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "fp", "next_fp", fingerprint(F.col("edited"), band).alias("edited_fp"))
     return both.select("doc_id", "n_chars", "edited_sha256", as_string(F.col("fp")).alias("fingerprint"), as_string(F.col("edited_fp")).alias("edited_fingerprint"), likeness(F.col("fp"), F.col("edited_fp")).alias("near_edited"), likeness(F.col("fp"), F.col("next_fp")).alias("near_next"))
 
