@@ -67,7 +67,10 @@ def _fitting(first: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np
 
 
 def anchors(keyed: DataFrame, window: int, period: int) -> DataFrame:
-    """(h, _k, _t, place) of each anchor of rows (_k, _t, text). _t tells rows of one id with different texts apart."""
+    """(h, _k, _t, place) of each anchor of rows (_k, _t, text). _t tells rows of one id with different texts apart.
+
+    h has 48 bits: a chance match only adds windows, which are compared whole, and shorter rows make smaller shuffles.
+    """
     cover = np.zeros(period, bool)
     cover[difference_cover(period)] = True
     length = window - period + 1
@@ -82,7 +85,7 @@ def anchors(keyed: DataFrame, window: int, period: int) -> DataFrame:
                 at, row, place = at[keep], row[keep], place[keep]
                 rows = pa.array(row)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(window_codes(code, at, length).view(np.int64)), batch.column(0).slice(a, b - a).take(rows), batch.column(1).slice(a, b - a).take(rows), pa.array(place.astype(np.int32))],
+                    [pa.array((window_codes(code, at, length) >> np.uint64(16)).astype(np.int64)), batch.column(0).slice(a, b - a).take(rows), batch.column(1).slice(a, b - a).take(rows), pa.array(place.astype(np.int32))],
                     names=["h", "_k", "_t", "place"],
                 )
 
