@@ -67,17 +67,30 @@ def shared_folder(spark: SparkSession) -> str:
     return sc.getCheckpointDir()
 
 
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """The same rows behind a reliable checkpoint in the shared folder."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
+    """The same rows behind a reliable checkpoint in the shared folder.
+
+    The shuffle files that led to it go as soon as it is written; nothing needs them any more. A plan is bound to
+    that setting when its frame is made, hence the select.
+    """
+    spark = df.sparkSession
+    shared_folder(spark)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        return df.select("*").checkpoint()
+    finally:
+        spark.conf.set(CLEANUP, before)
 
 
 def release(spark: SparkSession) -> None:
     """Lets the cleaner delete the shuffle files of frames that nothing refers to any more.
 
     Spark deletes them when the driver collects its garbage, which a driver with little to do seldom does; between two
-    phases of an operator that are cut by a checkpoint, that would keep the files of both on disk.
+    phases of an operator, that would keep the files of both on disk. cut() needs no such help.
     """
     import gc
     import time
