@@ -16,14 +16,33 @@ from misscurve.llm import common as C
 def _star(edges: DataFrame, large: bool) -> DataFrame:
     both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     near = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
+    lesser, greater = F.least("a", "b"), F.greatest("a", "b")
     if large:  # neighbours above the node go to its minimum
-        moved = both.join(near, "a").where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
+        moved = edges.select(lesser.alias("a"), greater.alias("b")).join(near, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
     else:  # the node and its neighbours below go to its minimum
-        below = both.join(near, "a").where(F.col("b") < F.col("a"))
-        moved = below.select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(near.where(F.col("m") < F.col("a")).select("a", F.col("m").alias("b")))
+        below = edges.select(greater.alias("a"), lesser.alias("b")).join(near, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        moved = below.unionByName(near.where(F.col("m") < F.col("a")).select("a", F.col("m").alias("b")))
     return moved.where(F.col("a") != F.col("b")).distinct()
 
 
+def forest_roots(parents: DataFrame) -> DataFrame:
+    """(node, root) for a forest (node, up) with up < node: each round doubles the way that a node looks up."""
+    now = C.cut(parents.select("node", "up"))
+    while True:
+        above = now.select(F.col("node").alias("up"), F.col("up").alias("top"))
+        now = C.cut(now.join(above, "up", "left").select("node", F.coalesce("top", "up").alias("up"), F.col("top").isNotNull().alias("moved")))
+        if not now.where("moved").limit(1).count():
+            return now.select("node", F.col("up").alias("root"))
+
+
+def merge_groups(groups: DataFrame, edges: DataFrame) -> DataFrame:
+    """(node, root) of groups (every node once) after the groups that `edges` (a, b) connect become one; cut."""
+    a, b = groups.select(F.col("node").alias("a"), F.col("root").alias("ra")), groups.select(F.col("node").alias("b"), F.col("root").alias("rb"))
+    between = edges.join(a, "a").join(b, "b").where("ra != rb").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
+    above = components(between).select(F.col("node").alias("root"), F.col("root").alias("top"))
+    return C.cut(groups.join(above, "root", "left").select("node", F.coalesce("top", "root").alias("root")))
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, root) for each node of `edges` (a, b); root is the smallest node of its component."""
     now = C.cut(edges.select("a", "b").where(F.col("a") != F.col("b")).distinct())

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from misscurve.llm import common as C
-from misscurve.llm.components import components
+from misscurve.llm.components import components, forest_roots, merge_groups
 from misscurve.session import ship
 
 BITS = 64
@@ -165,12 +165,12 @@ def links(distinct: DataFrame, limit: int = 3) -> DataFrame:
     return near.select("a", "b").distinct()
 
 
-def wide_links(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> DataFrame:
-    """(a, b) with a < b for nodes (fp: id, wide: array<long>) that differ in at most that share of their bits.
+def wide_groups(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> DataFrame:
+    """(node, root) of nodes (fp: id, wide: array<long>), linked if they differ in at most that share of their bits.
 
     Each 64-bit value is divided into parts of correlated bits, all with threshold 0; that finds every pair of
     up to parts * width - 1 differing bits, and most beyond. A first check on two values runs inside the join. Links inside
-    a group that is already connected are left out.
+    a group that is already connected are left out: a group is one node from then on.
     """
     picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).collect()], np.int64).reshape(-1, width).view(np.uint64)
     keys, slot = [], 0
@@ -192,27 +192,28 @@ def wide_links(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> D
     first = rows.groupBy("part", "key").agg(F.min("fp").alias("a"), F.max("fp").alias("top")).where("a < top").select("part", "key", "a")
     stars = rows.join(first, ["part", "key"]).where(F.col("fp") > F.col("a")).groupBy("a", F.col("fp").alias("b")).agg(F.count("*").alias("hits")).where("hits >= 2").select("a", "b")
     stars = C.cut(verified(stars))
-    roots = components(stars).withColumnRenamed("node", "fp")
-    rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "wide", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), F.coalesce("root", "fp").alias("root")))
+    parents = stars.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("up"))
+    trees = C.cut(nodes.select(F.col("fp").alias("node")).join(forest_roots(parents), "node", "left").select("node", F.coalesce("root", "node").alias("root")))
+    groups = merge_groups(trees, stars)
+    rooted = C.cut(nodes.join(groups.withColumnRenamed("node", "fp"), "fp").select("fp", "wide", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), "root"))
     rows = rows_of(rooted, "u", "v", "root")
     a, b = rows.alias("a"), rows.alias("b")
     apart = F.bit_count(F.col("a.u").bitwiseXOR(F.col("b.u"))) + F.bit_count(F.col("a.v").bitwiseXOR(F.col("b.v")))
     found = a.join(b, (F.col("a.part") == F.col("b.part")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (F.col("a.root") != F.col("b.root")) & (apart <= int(128 * (accept + 0.16))))
     pairs = found.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.count("*").alias("hits")).select("a", "b")
-    return stars.unionByName(verified(pairs))
+    return merge_groups(groups, verified(pairs))
 
 
 def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0) -> DataFrame:
     """(fp, component): the smallest _k that is reachable from each fingerprint (for wide ones, from its hash)."""
     if width == 1:
         nodes = C.cut(prints.groupBy("fp").agg(F.min("_k").alias("lo")))
-        found = links(nodes.select("fp"), limit)
+        roots = components(links(nodes.select("fp"), limit))
     else:
         wide = C.cut(prints.groupBy(F.xxhash64("fp").alias("id"), "fp").agg(F.min("_k").alias("lo")))
-        found = wide_links(wide.select(F.col("id").alias("fp"), F.col("fp").alias("wide")), width, accept)
+        roots = wide_groups(wide.select(F.col("id").alias("fp"), F.col("fp").alias("wide")), width, accept)
         nodes = wide.select(F.col("id").alias("fp"), "lo")
-    roots = components(found).withColumnRenamed("node", "fp")
-    rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
+    rooted = C.cut(nodes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
     return rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component")), "root").select("fp", "component")
 
 
