@@ -14,6 +14,7 @@ counts as the largest id (and is returned as null if a group has no other); repe
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from itertools import combinations
 from math import comb
 
@@ -21,7 +22,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from misscurve.llm import common as C
 from misscurve.llm.components import components
@@ -31,6 +31,10 @@ BITS = 64
 SAMPLE = 2048
 PARTS = (2, 3, 4)
 PROBE_COST, CANDIDATE_COST = 1.0, 0.4
+#: The similarity of linked shingle sets as a fraction, and the bits of the first 128 that such pairs may differ in
+#: before anything else is read (about 19 are expected, with a deviation of 4).
+SIMILAR = (4, 5)
+FIRST_LOOK = 38
 
 
 _LANES = np.uint64(0x0101010101010101)
@@ -48,13 +52,13 @@ def count_bits(hashes: np.ndarray) -> np.ndarray:
     return out.reshape(words, 64)
 
 
-def fingerprint_of(text: str | None, words: int = 3, width: int = 1) -> np.ndarray:
-    """The SimHash of one text as `width` 64-bit values; the first is that of the plain 64-bit SimHash."""
+def shingle_hashes(text: str | None, words: int) -> np.ndarray:
+    """The hash of each run of so many words (of the whole text if it is shorter), with repeats."""
     import xxhash
 
     tokens = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not tokens:
-        return np.zeros(width, np.uint64)
+        return np.zeros(0, np.uint64)
     data = b" ".join(tokens)
     ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1) - 1
     starts = np.append(0, ends[:-1] + 1)
@@ -62,30 +66,57 @@ def fingerprint_of(text: str | None, words: int = 3, width: int = 1) -> np.ndarr
         starts, ends = starts[: len(tokens) - words + 1], ends[words - 1 :]
     else:
         starts, ends = starts[:1], ends[-1:]
-    digest, total, n = xxhash.xxh64_intdigest, np.zeros((width, 64), np.int64), len(starts)
+    digest = xxhash.xxh64_intdigest
+    return np.fromiter((digest(data[a:b], 42) for a, b in zip(starts.tolist(), ends.tolist(), strict=True)), np.uint64, len(starts))
+
+
+def print_of(hashes: np.ndarray, width: int = 1) -> np.ndarray:
+    """The SimHash of hashed shingles as `width` 64-bit values; the first is the plain 64-bit SimHash."""
+    total, n = np.zeros((width, 64), np.int64), len(hashes)
     for at in range(0, n, 1 << 14):
-        hashes = np.array([digest(data[a:b], 42) for a, b in zip(starts[at : at + (1 << 14)].tolist(), ends[at : at + (1 << 14)].tolist(), strict=True)], np.uint64)
-        wide = [hashes] + [C.mix(hashes + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)) for k in range(1, width)]
+        own = hashes[at : at + (1 << 14)]
+        wide = [own] + [C.mix(own + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)) for k in range(1, width)]
         total += count_bits(np.stack(wide, axis=1))
     return np.packbits(2 * total > n, axis=1, bitorder="little").view("<u8").ravel()
 
 
 def fingerprints(docs: DataFrame, words: int = 3, width: int = 1) -> DataFrame:
-    """(_k, _t, fp): id with null as the largest, hash of the text, fingerprint as signed longs (one long for width 1)."""
+    """(_k, _t, fp): id with null as the largest, hash of the text, fingerprint as signed longs (one long for width 1).
+
+    Wide fingerprints count each shingle once, so that they depend on the set alone, whose size is in `n`.
+    """
     ship(docs.sparkSession)
 
     def run(batches):
         for batch in batches:
-            found = [fingerprint_of(x, words, width) for x in batch.column(2).to_pylist()]
-            flat = np.concatenate([np.zeros(0, np.uint64), *found]).view(np.int64)
-            column = pa.array(flat) if width == 1 else pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, width), pa.int32()), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), column], names=["_k", "_t", "fp"])
-
-    kind = T.LongType() if width == 1 else T.ArrayType(T.LongType())
-    schema = T.StructType([T.StructField("_k", T.LongType()), T.StructField("_t", T.LongType()), T.StructField("fp", kind)])
+            found = [shingle_hashes(x, words) for x in batch.column(2).to_pylist()]
+            if width > 1:
+                found = [np.unique(x) for x in found]
+            flat = np.concatenate([np.zeros(0, np.uint64), *[print_of(x, width) for x in found]]).view(np.int64)
+            columns = [batch.column(0), batch.column(1), pa.array(flat)]
+            if width > 1:
+                columns[2] = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, width), pa.int32()), pa.array(flat))
+                columns.append(pa.array([len(x) for x in found], pa.int32()))
+            yield pa.RecordBatch.from_arrays(columns, names=["_k", "_t", "fp", "n"][: len(columns)])
+
+    schema = "_k long, _t long, fp long" if width == 1 else "_k long, _t long, fp array<long>, n int"
     return docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
 
 
+def shingle_sets(texts: DataFrame, words: int) -> DataFrame:
+    """(fp, shingles): the distinct shingles of each text of `texts` (fp, text), each as a hash of 32 bits."""
+    ship(texts.sparkSession)
+
+    def run(batches):
+        for batch in batches:
+            found = [np.unique(shingle_hashes(x, words).astype(np.uint32)).view(np.int32) for x in batch.column(1).to_pylist()]
+            ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
+            sets = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int32), *found])))
+            yield pa.RecordBatch.from_arrays([batch.column(0), sets], names=["fp", "shingles"])
+
+    return texts.select("fp", F.col("text").cast("string").alias("text")).mapInArrow(run, "fp long, shingles array<int>")
+
+
 def group_bits(sample: np.ndarray, parts: int) -> list[list[int]]:
     """Parts of equal size; each is seeded by the strongest pair of bits left and takes the bits nearest to it."""
     bits = np.unpackbits(sample.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").astype(float)
@@ -165,52 +196,89 @@ def links(distinct: DataFrame, limit: int = 3) -> DataFrame:
     return near.select("a", "b").distinct()
 
 
-def wide_links(nodes: DataFrame, width: int, accept: float, parts: int = 3) -> DataFrame:
-    """(a, b) with a < b for nodes (fp: id, wide: array<long>) that differ in at most that share of their bits.
+def wide_tables(sample: np.ndarray, parts: int = 3, rounds: int = 5) -> list[list[tuple[int, int]]]:
+    """(value, mask) pairs of each table's key, for (n, width) sampled fingerprints.
 
-    Each 64-bit value is divided into parts of correlated bits, all with threshold 0; that finds every pair of
-    up to parts * width - 1 differing bits, and most beyond. A first check on two values runs inside the join. Links inside
-    a group that is already connected are left out.
+    Each value is divided into parts of correlated bits; these are the first tables. The tables of each further round
+    pair the halves of all parts anew, so that two tables share half a key at most.
     """
-    picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).collect()], np.int64).reshape(-1, width).view(np.uint64)
-    keys, slot = [], 0
+    width = sample.shape[1]
+    cells, tables = [], []
     for w in range(width):
-        for part in group_bits(np.ascontiguousarray(picked[:, w]), parts) if len(picked) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
-            keys.append(F.struct(F.lit(slot).alias("part"), F.col("wide")[w].bitwiseAND(F.lit(_signed(sum(1 << b for b in part)))).alias("key")))
-            slot += 1
-    def rows_of(frame: DataFrame, *more: str) -> DataFrame:
-        return frame.select("fp", *more, F.explode(F.array(*keys)).alias("x")).select("fp", *more, "x.part", "x.key")
+        for part in group_bits(np.ascontiguousarray(sample[:, w]), parts) if len(sample) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
+            tables.append([(w, sum(1 << b for b in part))])
+            cells += [(w, sum(1 << b for b in part[k::2])) for k in (0, 1)]
+    last = len(cells) - 1
+    own = {frozenset((i, i + 1)) for i in range(0, last, 2)}
+    done = 1
+    for r in range(last):  # the pairings of a round-robin
+        pairs = [(r, last), *[((r + k) % last, (r - k) % last) for k in range(1, last // 2 + 1)]]
+        if done < rounds and not any(frozenset(p) in own for p in pairs):
+            tables += [[cells[i], cells[j]] for i, j in pairs]
+            done += 1
+    return tables
+
+
+def wide_links(nodes: DataFrame, width: int, accept: float, texts_of: Callable[[DataFrame], DataFrame], words: int) -> DataFrame:
+    """(a, b) with a < b for nodes (fp: id, wide: array<long>, n) whose shingle sets have a similarity of SIMILAR or more.
+
+    Candidates agree in a whole key of wide_tables() and differ in at most that share of their bits; they are verified
+    on the shingles of texts_of(ids). The keys have about 21 bits: thresholds of 0 cost least for the chance of a hit, as
+    a probe with one changed bit finds less than a further table; thresholds that add up to the accepted distance would take
+    about 1,500 probes for each part. Links inside a group that is already connected are left out.
+    """
+    picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).collect()], np.int64).reshape(-1, width).view(np.uint64)
+    tables = wide_tables(picked)
+    keys = [F.xxhash64(F.lit(slot), *[F.col("wide")[w].bitwiseAND(F.lit(_signed(mask))) for w, mask in table]) for slot, table in enumerate(tables)]
+
+    def rows_of(frame: DataFrame, keys: list[Column], *more: str) -> DataFrame:
+        return frame.select("fp", *more, F.explode(F.array(*keys)).alias("key"))
 
     def verified(pairs: DataFrame) -> DataFrame:
-        left, right = nodes.select(F.col("fp").alias("a"), F.col("wide").alias("x")), nodes.select(F.col("fp").alias("b"), F.col("wide").alias("y"))
+        left, right = nodes.select(F.col("fp").alias("a"), F.col("wide").alias("x"), F.col("n").alias("m")), nodes.select(F.col("fp").alias("b"), F.col("wide").alias("y"), "n")
         total = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(width)), F.lit(0))
-        return pairs.join(left, "a").join(right, "b").where(total <= int(accept * 64 * width)).select("a", "b")
+        sizes = F.least("m", "n") * SIMILAR[1] >= F.greatest("m", "n") * SIMILAR[0]
+        close = C.cut(pairs.join(left, "a").join(right, "b").where(sizes & (total <= int(accept * 64 * width))).select("a", "b"))
+        needed = close.select(F.explode(F.array("a", "b")).alias("fp")).distinct()
+        sets = C.cut(shingle_sets(texts_of(needed), words).groupBy("fp").agg(F.first("shingles").alias("shingles")))
+        left, right = sets.select(F.col("fp").alias("a"), F.col("shingles").alias("x")), sets.select(F.col("fp").alias("b"), F.col("shingles").alias("y"))
+        both = F.size(F.array_intersect("x", "y"))
+        return close.join(left, "a").join(right, "b").where(both * (SIMILAR[0] + SIMILAR[1]) >= (F.size("x") + F.size("y")) * SIMILAR[0]).select("a", "b")
 
     # Dense groups first: a node that shares two buckets with their smallest node is checked against it alone. Pairs
     # inside the groups that come of this need no link of their own; all others are compared below.
-    rows = rows_of(nodes)
-    first = rows.groupBy("part", "key").agg(F.min("fp").alias("a"), F.max("fp").alias("top")).where("a < top").select("part", "key", "a")
-    stars = rows.join(first, ["part", "key"]).where(F.col("fp") > F.col("a")).groupBy("a", F.col("fp").alias("b")).agg(F.count("*").alias("hits")).where("hits >= 2").select("a", "b")
+    rows = rows_of(nodes, keys[: 3 * width])
+    first = rows.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("top")).where("a < top").select("key", "a")
+    stars = rows.join(first, "key").where(F.col("fp") > F.col("a")).groupBy("a", F.col("fp").alias("b")).agg(F.count("*").alias("hits")).where("hits >= 2").select("a", "b")
     stars = C.cut(verified(stars))
     roots = components(stars).withColumnRenamed("node", "fp")
     rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "wide", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), F.coalesce("root", "fp").alias("root")))
-    rows = rows_of(rooted, "u", "v", "root")
-    a, b = rows.alias("a"), rows.alias("b")
     apart = F.bit_count(F.col("a.u").bitwiseXOR(F.col("b.u"))) + F.bit_count(F.col("a.v").bitwiseXOR(F.col("b.v")))
-    found = a.join(b, (F.col("a.part") == F.col("b.part")) & (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (F.col("a.root") != F.col("b.root")) & (apart <= int(128 * (accept + 0.16))))
-    pairs = found.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.count("*").alias("hits")).select("a", "b")
+    pairs = None
+    for at in range(0, len(tables), 3 * width):  # one round of tables at a time, so that the disk holds one round's rows
+        rows = rows_of(rooted, keys[at : at + 3 * width], "u", "v", "root")
+        a, b = rows.alias("a"), rows.alias("b")
+        found = a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (F.col("a.root") != F.col("b.root")) & (apart <= FIRST_LOOK))
+        part = C.cut(found.select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).distinct())
+        pairs = part if pairs is None else pairs.unionByName(part)
+    pairs = pairs.distinct()
     return stars.unionByName(verified(pairs))
 
 
-def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0) -> DataFrame:
-    """(fp, component): the smallest _k that is reachable from each fingerprint (for wide ones, from its hash)."""
+def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0, docs: DataFrame | None = None, words: int = 5) -> DataFrame:
+    """(fp, component): the smallest _k that is reachable from each fingerprint (for wide ones of `docs`, from its hash)."""
     if width == 1:
         nodes = C.cut(prints.groupBy("fp").agg(F.min("_k").alias("lo")))
         found = links(nodes.select("fp"), limit)
     else:
-        wide = C.cut(prints.groupBy(F.xxhash64("fp").alias("id"), "fp").agg(F.min("_k").alias("lo")))
-        found = wide_links(wide.select(F.col("id").alias("fp"), F.col("fp").alias("wide")), width, accept)
-        nodes = wide.select(F.col("id").alias("fp"), "lo")
+        wide = C.cut(prints.groupBy(F.xxhash64("fp").alias("id"), "fp").agg(F.min(F.struct("_k", "_t", "n")).alias("one")).select(F.col("id").alias("fp"), F.col("fp").alias("wide"), "one._k", "one._t", "one.n"))
+
+        def texts_of(ids: DataFrame) -> DataFrame:
+            chosen = C.small(wide.join(ids, "fp").select("fp", "_k", "_t"))
+            return docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), "text").join(chosen, ["_k", "_t"]).select("fp", "text")
+
+        found = wide_links(wide.select("fp", "wide", "n"), width, accept, texts_of, words)
+        nodes = wide.select("fp", F.col("_k").alias("lo"))
     roots = components(found).withColumnRenamed("node", "fp")
     rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
     return rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component")), "root").select("fp", "component")
@@ -226,19 +294,20 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prints.join(near_groups(prints), "fp").select(null("_k").alias("doc_id"), hex_of(F.col("fp")).alias("fingerprint"), null("component").alias("component_id"))
 
 
-#: The stage's fingerprint: 16 values over shingles of five words; texts of similarity 0.8 differ in about 15 % of its bits.
+#: The stage's fingerprint: 16 values over shingles of five words; texts of similarity 0.8 differ in about 155 of its
+#: 1,024 bits, with a deviation of about 11. Pairs of up to 205 are verified.
 STAGE = {"words": 5, "width": 16}
-STAGE_ACCEPT = 0.155
+STAGE_ACCEPT = 0.2005
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document of smallest id of each group, unchanged; identical rows are one document.
 
-    Groups are linked by fingerprints of 1,024 bits over five-word shingles at the distance of a similarity of 0.8.
+    Groups are linked by a similarity of 0.8 of the sets of five-word shingles; fingerprints of 1,024 bits find the pairs.
     """
     prints = C.cut(fingerprints(docs, **STAGE))
     ids = prints.select("_k", "_t", F.xxhash64("fp").alias("fp"))
-    best = ids.join(near_groups(prints, width=STAGE["width"], accept=STAGE_ACCEPT), "fp").where(F.col("_k") == F.col("component")).groupBy("component").agg(F.min("_t").alias("_t"), F.count("*").alias("n"))
+    best = ids.join(near_groups(prints, width=STAGE["width"], accept=STAGE_ACCEPT, docs=docs, words=STAGE["words"]), "fp").where(F.col("_k") == F.col("component")).groupBy("component").agg(F.min("_t").alias("_t"), F.count("*").alias("n"))
     best = C.cut(best.select(F.col("component").alias("_k"), "_t", "n"))
     keyed = docs.select(F.struct("*").alias("row"), C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"))
     kept = keyed.join(best, ["_k", "_t"])

@@ -89,6 +89,19 @@ def test_simhash_links_equal_brute_force(spark):
     assert got | {(b, a) for a, b in got} == want
 
 
+def test_simhash_stage_at_the_limit(spark):
+    """Pairs of similarity 0.811 are found, those of 0.778 are not (96 five-word shingles each)."""
+    r = np.random.default_rng(11)
+    rows = []
+    for k in range(120):
+        text = [f"w{x}" for x in r.integers(0, 10**9, 100)]
+        changed = 10 if k < 60 else 12
+        rows += [(2 * k, " ".join(text)), (2 * k + 1, " ".join(text[:-changed] + [f"x{x}" for x in r.integers(0, 10**9, changed)]))]
+    kept = {x.doc_id for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()}
+    assert len(kept & set(range(1, 120, 2))) <= 2
+    assert kept >= set(range(0, 240, 2)) | set(range(121, 240, 2))
+
+
 def test_bpe_is_exact(docs):
     tiktoken, public = pytest.importorskip("tiktoken"), pytest.importorskip("misscurve._tokenizer_assets")
     path = public.path("byte_bpe_50k.tiktoken")
