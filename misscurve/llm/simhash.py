@@ -266,7 +266,7 @@ def wide_links(nodes: DataFrame, width: int, accept: float, texts_of: Callable[[
 
 
 def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0, docs: DataFrame | None = None, words: int = 5) -> DataFrame:
-    """(fp, component): the smallest _k that is reachable from each fingerprint (for wide ones of `docs`, from its hash)."""
+    """(fp, root, component): the group's own root and the smallest _k in it, for each fingerprint (for wide ones of `docs`, for its hash)."""
     if width == 1:
         nodes = C.cut(prints.groupBy("fp").agg(F.min("_k").alias("lo")))
         found = links(nodes.select("fp"), limit)
@@ -281,7 +281,7 @@ def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float
         nodes = wide.select("fp", F.col("_k").alias("lo"))
     roots = components(found).withColumnRenamed("node", "fp")
     rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
-    return rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component")), "root").select("fp", "component")
+    return rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component")), "root").select("fp", "root", "component")
 
 
 def hex_of(fp: Column) -> Column:
@@ -301,16 +301,21 @@ STAGE_ACCEPT = 0.2005
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of smallest id of each group, unchanged; identical rows are one document.
+    """The document of smallest id of each group, unchanged; rows with the same id and text are one document.
+
+    A null id counts as the largest; rows of a group that share the smallest id go by the smallest hash of their text.
+    Unrelated documents with the same id, or without one, stay groups of their own.
 
     Groups are linked by a similarity of 0.8 of the sets of five-word shingles; fingerprints of 1,024 bits find the pairs.
     """
     prints = C.cut(fingerprints(docs, **STAGE))
     ids = prints.select("_k", "_t", F.xxhash64("fp").alias("fp"))
-    best = ids.join(near_groups(prints, width=STAGE["width"], accept=STAGE_ACCEPT, docs=docs, words=STAGE["words"]), "fp").where(F.col("_k") == F.col("component")).groupBy("component").agg(F.min("_t").alias("_t"), F.count("*").alias("n"))
-    best = C.cut(best.select(F.col("component").alias("_k"), "_t", "n"))
+    groups = near_groups(prints, width=STAGE["width"], accept=STAGE_ACCEPT, docs=docs, words=STAGE["words"])
+    counted = ids.groupBy("_k", "_t", "fp").agg(F.count("*").alias("n"))
+    best = counted.join(groups, "fp").groupBy("root").agg(F.min(F.struct("_k", "_t", "n")).alias("one"))
+    best = C.cut(best.select("one.*"))
     keyed = docs.select(F.struct("*").alias("row"), C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"))
     kept = keyed.join(best, ["_k", "_t"])
     # rows that share an id and a text: any one of them
-    single, repeated = kept.where("n = 1").select("row"), kept.where("n > 1").groupBy("_k").agg(F.first("row").alias("row")).select("row")
+    single, repeated = kept.where("n = 1").select("row"), kept.where("n > 1").groupBy("_k", "_t").agg(F.first("row").alias("row")).select("row")
     return single.unionByName(repeated).select("row.*")

@@ -102,6 +102,13 @@ def test_simhash_stage_at_the_limit(spark):
     assert kept >= set(range(0, 240, 2)) | set(range(121, 240, 2))
 
 
+def test_simhash_stage_keeps_unrelated_groups_of_one_id(spark):
+    text = lambda k, end="": " ".join(f"w{k}x{i}" for i in range(100)) + end
+    rows = [(None, text(k, end)) for k in range(4) for end in ("", " end")] + [(7, text(8)), (7, text(9)), (7, text(9)), (3, text(10)), (None, text(10, " end"))]
+    kept = [(x.doc_id, x.text.split()[0]) for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()]
+    assert sorted(kept, key=str) == sorted([(None, f"w{k}x0") for k in range(4)] + [(7, "w8x0"), (7, "w9x0"), (3, "w10x0")], key=str)
+
+
 def test_bpe_is_exact(docs):
     tiktoken, public = pytest.importorskip("tiktoken"), pytest.importorskip("misscurve._tokenizer_assets")
     path = public.path("byte_bpe_50k.tiktoken")
