@@ -159,9 +159,9 @@ class Features:
         words = b.text.count(" ") + 1
         share = min(3, 4 * b.linked // (len(b.text) + 1))
         size = min(8, words.bit_length())
-        digits = sum(map(str.isdigit, b.text[:200]))
-        names = [f"size:{size}", f"linked:{share}", f"end:{b.text[-1] if b.text[-1] in '.!?:;,|' else 'x' if b.text[-1].isalnum() else 'o'}", f"digits:{min(3, 4 * digits // (min(200, len(b.text)) + 1))}", f"place:{5 * k // n}", f"size:{size}:linked:{share}"]
-        if "©" in b.text[:200]:
+        digits = sum(map(str.isdigit, b.text))
+        names = [f"size:{size}", f"linked:{share}", f"end:{b.text[-1] if b.text[-1] in '.!?:;,|' else 'x' if b.text[-1].isalnum() else 'o'}", f"digits:{min(3, 4 * digits // (len(b.text) + 1))}", f"place:{5 * k // n}", f"size:{size}:linked:{share}"]
+        if "©" in b.text:
             names.append("copyright")
         return self.of_path(b.path) + [_id(x) for x in names]
 

@@ -196,6 +196,13 @@ def test_extraction_on_held_out_templates():
     assert extract.main_text(None, *model, make)[0] == "" and extract.blocks_of("a &amp; <b>b</b>\n c<script>x")[0].text == "a & b c"
 
 
+def test_block_features_read_the_whole_text():
+    make = extract.Features()
+    features = lambda text: set(make.of_block(extract.blocks_of(f"<p>{text}</p>")[0], 0, 1))
+    assert extract._id("copyright") in features("word " * 100 + "© someone")
+    assert extract._id("digits:3") in features("word " * 40 + "7" * 2000)
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], SCHEMA)
     public = pytest.importorskip("misscurve._tokenizer_assets")
