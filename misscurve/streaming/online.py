@@ -1,7 +1,7 @@
 """The collector as a stream of accesses.
 
 Accesses carry event time and their clock. Curves by time window come from the pairs of neighbouring uses that a stateful operator
-emits; its state is one entry for each block (or for each monitored block, when it samples), which expires.
+emits; its state is one entry for each block (or for each monitored block, when it samples), and never expires.
 """
 
 from __future__ import annotations
