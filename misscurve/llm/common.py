@@ -144,7 +144,7 @@ def powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
 
 def room(n: int) -> int:
     """A few sizes only, so that powers() is computed seldom."""
-    return 1 << max(16, int(n).bit_length())
+    return 1 << max(14, int(n).bit_length())
 
 
 def mix(h: np.ndarray) -> np.ndarray:

@@ -14,7 +14,8 @@ counts as the largest id (and is returned as null if a group has no other); repe
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import json
+from collections.abc import Callable, Iterator
 from itertools import combinations
 from math import comb
 
@@ -30,28 +31,20 @@ from misscurve.session import ship
 BITS = 64
 SAMPLE = 2048
 PARTS = (2, 3, 4)
-PROBE_COST, CANDIDATE_COST = 1.0, 0.4
-#: The similarity of linked shingle sets as a fraction, and the bits of the first 128 that such pairs may differ in
-#: before anything else is read (about 19 are expected, with a deviation of 4).
+PROBE_COST, CANDIDATE_COST, WIDE_COST = 1.0, 0.4, 6.0
+#: The similarity of linked shingle sets as a fraction, and the share of bits in which sets at that limit differ.
 SIMILAR = (4, 5)
-FIRST_LOOK = 38
+BIT_SHARE = 0.152
+#: Bits of 1,024 that such sets may differ in (155 expected, deviation 12; up to 192 for sets of a few shingles).
+ACCEPT, ACCEPT_FEW, FEW = 192, 230, 20
+#: The chance that all tables miss a pair at the limit, the step of the dynamic programme over it, the most tables
+#: that are made of one width, and the tables whose rows are on disk at a time.
+MISS, GAIN_STEP, MOST_TABLES, ROUND = 0.01, 0.001, 480, 48
 
 
 _LANES = np.uint64(0x0101010101010101)
 
 
-def count_bits(hashes: np.ndarray) -> np.ndarray:
-    """How often each bit is set, of (n, words) 64-bit values: (words, 64). Eight byte counters share a word."""
-    n, words = hashes.shape
-    full = np.zeros((-(-n // 255) * 255, words), np.uint64)
-    full[:n] = hashes
-    out = np.empty((words, 8, 8), np.int64)
-    for b in range(8):
-        sums = ((full >> np.uint64(b)) & _LANES).reshape(-1, 255, words).sum(axis=1)
-        out[:, :, b] = np.ascontiguousarray(sums).view(np.uint8).reshape(-1, words, 8).sum(axis=0, dtype=np.int64)
-    return out.reshape(words, 64)
-
-
 def shingle_hashes(text: str | None, words: int) -> np.ndarray:
     """The hash of each run of so many words (of the whole text if it is shorter), with repeats."""
     import xxhash
@@ -70,37 +63,75 @@ def shingle_hashes(text: str | None, words: int) -> np.ndarray:
     return np.fromiter((digest(data[a:b], 42) for a, b in zip(starts.tolist(), ends.tolist(), strict=True)), np.uint64, len(starts))
 
 
-def print_of(hashes: np.ndarray, width: int = 1) -> np.ndarray:
-    """The SimHash of hashed shingles as `width` 64-bit values; the first is the plain 64-bit SimHash."""
-    total, n = np.zeros((width, 64), np.int64), len(hashes)
-    for at in range(0, n, 1 << 14):
-        own = hashes[at : at + (1 << 14)]
-        wide = [own] + [C.mix(own + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)) for k in range(1, width)]
-        total += count_bits(np.stack(wide, axis=1))
-    return np.packbits(2 * total > n, axis=1, bitorder="little").view("<u8").ravel()
+def shingle_codes(column: pa.Array, words: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(codes, how many of each row) of the distinct runs of so many words of some rows in turn, each row's in order."""
+    for _, _, data, offsets in C.chunks(column):
+        start, end, row = C.runs(~C.SEPARATOR[data], offsets)
+        word = C.span_code(C.prefix_code(C.LOWER_CODE[data]), start, end) if len(start) else np.zeros(0, np.uint64)
+        first = np.searchsorted(row, np.arange(len(offsets)))
+        have = np.diff(first)
+        length = np.minimum(have, words)
+        many = np.where(have > 0, have - length + 1, 0)
+        row = np.repeat(np.arange(len(many)), many)
+        at = first[:-1][row] + np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many)
+        code = C.span_code(C.prefix_code(word), at, at + length[row]) if len(at) else np.zeros(0, np.uint64)
+        order = np.lexsort((code, row))
+        code, row = code[order], row[order]
+        new = np.ones(len(code), bool)
+        new[1:] = (code[1:] != code[:-1]) | (row[1:] != row[:-1])
+        yield code[new], np.bincount(row[new], minlength=len(many))
+
+
+def prints(hashes: np.ndarray, many: np.ndarray, width: int = 1) -> np.ndarray:
+    """(rows, width) SimHashes of rows with so many hashes each, in turn; the first value is the plain 64-bit SimHash.
+
+    A bit is set if it is set in over half of the hashes. Eight byte counters share a word, for up to 255 hashes.
+    """
+    out = np.zeros((len(many), width), np.uint64)
+    some = np.flatnonzero(many)
+    if not len(some):
+        return out
+    n = many[some].astype(np.int64)
+    cuts = -(-n // 255)
+    of_row = np.cumsum(cuts) - cuts
+    starts = np.repeat(np.cumsum(n) - n, cuts) + 255 * (np.arange(cuts.sum()) - np.repeat(of_row, cuts))
+    total = np.empty((len(some), 8, 8), np.int64)
+    for k in range(width):
+        own = hashes if k == 0 else C.mix(hashes + np.uint64(0x9E3779B97F4A7C15 * k % 2**64))
+        for b in range(8):
+            sums = np.add.reduceat((own >> np.uint64(b)) & _LANES, starts).view(np.uint8).reshape(-1, 8)
+            total[:, :, b] = sums if len(sums) == len(some) else np.add.reduceat(sums.astype(np.int64), of_row, axis=0)
+        out[some, k] = np.packbits(2 * total.reshape(-1, 64) > n[:, None], axis=1, bitorder="little").view("<u8").ravel()
+    return out
 
 
 def fingerprints(docs: DataFrame, words: int = 3, width: int = 1) -> DataFrame:
     """(_k, _t, fp): id with null as the largest, hash of the text, fingerprint as signed longs (one long for width 1).
 
-    Wide fingerprints count each shingle once, so that they depend on the set alone, whose size is in `n`.
+    Width 1 is the SimHash of the shingles' XXH64, with repeats. Wide fingerprints count each shingle once, so that
+    they depend on the set alone, whose size is in `n`, and hash it as shingle_codes() does.
     """
     ship(docs.sparkSession)
 
-    def run(batches):
+    def plain(batches):
         for batch in batches:
-            found = [shingle_hashes(x, words) for x in batch.column(2).to_pylist()]
-            if width > 1:
-                found = [np.unique(x) for x in found]
-            flat = np.concatenate([np.zeros(0, np.uint64), *[print_of(x, width) for x in found]]).view(np.int64)
-            columns = [batch.column(0), batch.column(1), pa.array(flat)]
-            if width > 1:
-                columns[2] = pa.ListArray.from_arrays(pa.array(np.arange(0, len(flat) + 1, width), pa.int32()), pa.array(flat))
-                columns.append(pa.array([len(x) for x in found], pa.int32()))
-            yield pa.RecordBatch.from_arrays(columns, names=["_k", "_t", "fp", "n"][: len(columns)])
+            texts = batch.column(2).to_pylist()
+            for at in range(0, len(texts), 256):
+                found = [shingle_hashes(x, words) for x in texts[at : at + 256]]
+                values = prints(np.concatenate(found), np.array([len(x) for x in found]))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, 256), batch.column(1).slice(at, 256), pa.array(values.ravel().view(np.int64))], names=["_k", "_t", "fp"])
 
-    schema = "_k long, _t long, fp long" if width == 1 else "_k long, _t long, fp array<long>, n int"
-    return docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+    def wide(batches):
+        for batch in batches:
+            at = 0
+            for codes, many in shingle_codes(batch.column(2), words):
+                values = pa.array(prints(codes, many, width).ravel().view(np.int64))
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(values) + 1, width), pa.int32()), values)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(many)), batch.column(1).slice(at, len(many)), lists, pa.array(many.astype(np.int32))], names=["_k", "_t", "fp", "n"])
+                at += len(many)
+
+    rows = docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), F.col("text").cast("string").alias("text"))
+    return rows.mapInArrow(plain, "_k long, _t long, fp long") if width == 1 else rows.mapInArrow(wide, "_k long, _t long, fp array<long>, n int")
 
 
 def shingle_sets(texts: DataFrame, words: int) -> DataFrame:
@@ -109,10 +140,12 @@ def shingle_sets(texts: DataFrame, words: int) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            found = [np.unique(shingle_hashes(x, words).astype(np.uint32)).view(np.int32) for x in batch.column(1).to_pylist()]
-            ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
-            sets = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.int32), *found])))
-            yield pa.RecordBatch.from_arrays([batch.column(0), sets], names=["fp", "shingles"])
+            at = 0
+            for codes, many in shingle_codes(batch.column(1), words):
+                ends = np.append(0, np.cumsum(many)).astype(np.int32)
+                sets = pa.ListArray.from_arrays(pa.array(ends), pa.array(codes.astype(np.uint32).view(np.int32)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(many)), sets], names=["fp", "shingles"])
+                at += len(many)
 
     return texts.select("fp", F.col("text").cast("string").alias("text")).mapInArrow(run, "fp long, shingles array<int>")
 
@@ -196,76 +229,161 @@ def links(distinct: DataFrame, limit: int = 3) -> DataFrame:
     return near.select("a", "b").distinct()
 
 
-def wide_tables(sample: np.ndarray, parts: int = 3, rounds: int = 5) -> list[list[tuple[int, int]]]:
-    """(value, mask) pairs of each table's key, for (n, width) sampled fingerprints.
+def wide_pools(sample: np.ndarray) -> dict[int, list[list[tuple[int, int]]]]:
+    """For each key width, the tables that can be had of (n, values) sampled fingerprints: (value, mask) pairs of each key.
 
-    Each value is divided into parts of correlated bits; these are the first tables. The tables of each further round
+    Each value is divided into 4, 3 or 2 parts of correlated bits; these are the first tables of a pool. Further rounds
     pair the halves of all parts anew, so that two tables share half a key at most.
     """
-    width = sample.shape[1]
-    cells, tables = [], []
-    for w in range(width):
-        for part in group_bits(np.ascontiguousarray(sample[:, w]), parts) if len(sample) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
-            tables.append([(w, sum(1 << b for b in part))])
-            cells += [(w, sum(1 << b for b in part[k::2])) for k in (0, 1)]
-    last = len(cells) - 1
-    own = {frozenset((i, i + 1)) for i in range(0, last, 2)}
-    done = 1
-    for r in range(last):  # the pairings of a round-robin
-        pairs = [(r, last), *[((r + k) % last, (r - k) % last) for k in range(1, last // 2 + 1)]]
-        if done < rounds and not any(frozenset(p) in own for p in pairs):
-            tables += [[cells[i], cells[j]] for i, j in pairs]
-            done += 1
-    return tables
-
-
-def wide_links(nodes: DataFrame, width: int, accept: float, texts_of: Callable[[DataFrame], DataFrame], words: int) -> DataFrame:
+    pools = {}
+    for parts in (4, 3, 2):
+        cells, tables = [], []
+        for w in range(sample.shape[1]):
+            for part in group_bits(np.ascontiguousarray(sample[:, w]), parts) if len(sample) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
+                tables.append([(w, sum(1 << b for b in part))])
+                cells += [(w, sum(1 << b for b in part[k::2])) for k in (0, 1)]
+        last = len(cells) - 1
+        own = {frozenset((i, i + 1)) for i in range(0, last, 2)}
+        for r in range(last):  # the pairings of a round-robin
+            pairs = [(r, last), *[((r + k) % last, (r - k) % last) for k in range(1, last // 2 + 1)]]
+            if not any(frozenset(p) in own for p in pairs):
+                tables += [[cells[i], cells[j]] for i, j in pairs]
+            if len(tables) >= MOST_TABLES:
+                break
+        pools[parts] = tables[:MOST_TABLES]
+    return pools
+
+
+def wide_plan(sample: np.ndarray, n: int, share: float = BIT_SHARE, miss: float = MISS) -> list[tuple[list[tuple[int, int]], int]]:
+    """(pairs of value and mask, threshold) of each table that is probed, for n fingerprints.
+
+    No thresholds over parts of useful width add up to the distance of a similarity of 0.8, so a dynamic programme takes
+    the place of the exact sum: each table gets the threshold -1 (unused), 0 or 1 so that a pair with that share of differing bits
+    is missed by all tables with a chance of `miss` at most, at the least cost of probes and candidates. The chance of a candidate is estimated on the sample.
+    The number of bits in a key grows with the logarithm of n, as the cheapest pool wins.
+    """
+    best = None
+    some = sample[:256]
+    upper = np.triu_indices(len(some), 1)
+    goal = int(np.ceil(-np.log(miss) / GAIN_STEP))
+    for tables in wide_pools(sample).values():
+        # least[g]: least cost of the tables so far that reach a gain of g steps (goal: that or more)
+        least = np.full(goal + 1, np.inf)
+        least[0] = 0.0
+        steps = []
+        for pairs in tables:
+            bits = sum(mask.bit_count() for _, mask in pairs)
+            apart = sum((np.bitwise_count((some[:, w] & np.uint64(mask))[:, None] ^ (some[:, w] & np.uint64(mask))[None, :])[upper].astype(int) for w, mask in pairs), np.zeros(len(upper[0]), int))
+            chosen, new, options = np.full(goal + 1, -1, np.int8), least.copy(), []
+            for t in (0, 1):
+                hit = sum(comb(bits, j) * share**j * (1 - share) ** (bits - j) for j in range(t + 1))
+                probes = sum(comb(bits, j) for j in range(t + 1))
+                chance = max(probes / 2.0**bits, float((apart <= t).mean()) if len(apart) else 0.0)
+                crowd = 1 - np.exp(-n * chance)
+                cost = n * probes * (PROBE_COST + crowd * WIDE_COST) + n * n / 2 * chance * CANDIDATE_COST
+                gain = min(goal, int(-np.log1p(-hit) / GAIN_STEP))
+                start = goal - gain + int(least[goal - gain :].argmin())
+                other = np.full(goal + 1, np.inf)
+                other[gain:goal] = least[: goal - gain] + cost
+                other[goal] = least[start] + cost
+                chosen[other < new] = t
+                new = np.minimum(new, other)
+                options.append((gain, start))
+            least = new
+            steps.append((chosen, options))
+        top = int(np.flatnonzero(np.isfinite(least))[-1])
+        rank = (top < goal, goal - top, float(least[top]))
+        if best is None or rank < best[0]:
+            g, thresholds = top, []
+            for chosen, options in reversed(steps):
+                t = int(chosen[g])
+                thresholds.append(t)
+                if t >= 0:
+                    g = options[t][1] if g == goal else g - options[t][0]
+            best = (rank, [(p, t) for p, t in zip(tables, reversed(thresholds), strict=True) if t >= 0])
+    return best[1]
+
+
+def table_rows(nodes: DataFrame, tables: list[tuple[list[tuple[int, int]], int]], first: int = 0) -> DataFrame:
+    """(key, fp, root, slot, store): each node of (fp, root, wide) under its key in each table, and with store = false under
+    the keys one bit off where the threshold is 1."""
+    spec = [(slot, [(w, np.uint64(mask)) for w, mask in pairs], [(w, np.uint64(1 << b)) for w, mask in pairs for b in range(64) if mask >> b & 1] if t else []) for slot, (pairs, t) in enumerate(tables, first)]
+    ship(nodes.sparkSession)
+
+    def run(batches):
+        for batch in batches:
+            n = batch.num_rows
+            wide = np.asarray(batch.column(2).flatten(), np.int64).view(np.uint64).reshape(n, -1) if n else np.zeros((0, 1), np.uint64)
+            for slot, pairs, flips in spec:
+                for flip in [(None, np.uint64(0)), *flips]:
+                    code = np.full(n, (slot + 1) * 0x9E3779B97F4A7C15 % 2**64, np.uint64)
+                    for w, mask in pairs:
+                        code = C.mix(code ^ ((wide[:, w] & mask) ^ (flip[1] if flip[0] == w and mask & flip[1] else np.uint64(0))))
+                    yield pa.RecordBatch.from_arrays([pa.array(code.view(np.int64)), batch.column(0), batch.column(1), pa.array(np.full(n, slot, np.int32)), pa.array(np.full(n, flip[0] is None))], names=["key", "fp", "root", "slot", "store"])
+
+    return nodes.select("fp", "root", "wide").mapInArrow(run, "key long, fp long, root long, slot int, store boolean")
+
+
+def wide_links(nodes: DataFrame, width: int, texts_of: Callable[[DataFrame], DataFrame], words: int) -> DataFrame:
     """(a, b) with a < b for nodes (fp: id, wide: array<long>, n) whose shingle sets have a similarity of SIMILAR or more.
 
-    Candidates agree in a whole key of wide_tables() and differ in at most that share of their bits; they are verified
-    on the shingles of texts_of(ids). The keys have about 21 bits: thresholds of 0 cost least for the chance of a hit, as
-    a probe with one changed bit finds less than a further table; thresholds that add up to the accepted distance would take
-    about 1,500 probes for each part. Links inside a group that is already connected are left out.
+    Candidates agree in a table of wide_plan() to its threshold and differ in at most ACCEPT of all bits; they are verified on the
+    shingles of texts_of(ids). Links inside a group that is already connected are left out:
+
+    1. In each bucket of the first tables, the node with the most neighbours is the pivot, and every other node is compared with it
+       alone. That is linear in the bucket, and joins dense groups around their centres.
+    2. All pairs of a bucket whose groups still differ are compared, each pair in the first table that holds it.
+
+    A bucket of one group makes no rows. Wide fingerprints travel only with rows of buckets that hold several groups.
     """
-    picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).collect()], np.int64).reshape(-1, width).view(np.uint64)
-    tables = wide_tables(picked)
-    keys = [F.xxhash64(F.lit(slot), *[F.col("wide")[w].bitwiseAND(F.lit(_signed(mask))) for w, mask in table]) for slot, table in enumerate(tables)]
-
-    def rows_of(frame: DataFrame, keys: list[Column], *more: str) -> DataFrame:
-        return frame.select("fp", *more, F.explode(F.array(*keys)).alias("key"))
-
-    def verified(pairs: DataFrame) -> DataFrame:
-        left, right = nodes.select(F.col("fp").alias("a"), F.col("wide").alias("x"), F.col("n").alias("m")), nodes.select(F.col("fp").alias("b"), F.col("wide").alias("y"), "n")
-        total = sum((F.bit_count(F.col("x")[i].bitwiseXOR(F.col("y")[i])) for i in range(width)), F.lit(0))
-        sizes = F.least("m", "n") * SIMILAR[1] >= F.greatest("m", "n") * SIMILAR[0]
-        close = C.cut(pairs.join(left, "a").join(right, "b").where(sizes & (total <= int(accept * 64 * width))).select("a", "b"))
+    picked = np.array([x.wide for x in nodes.orderBy(F.xxhash64("fp")).limit(SAMPLE).select("wide").collect()], np.int64).reshape(-1, width).view(np.uint64)
+    tables = wide_plan(picked, nodes.count())
+    flat = [{"t": t, **{f"{k}{i}": v for i, (w, mask) in enumerate([*pairs, (0, 0)][:2]) for k, v in (("w", w), ("m", _signed(mask)))}} for pairs, t in tables]
+    known = F.from_json(F.lit(json.dumps(flat)), "array<struct<t:int,w0:int,m0:long,w1:int,m1:long>>")
+    apart = sum((F.bit_count(F.col("a.wide")[i].bitwiseXOR(F.col("b.wide")[i])) for i in range(width)), F.lit(0))
+    large = F.greatest("a.n", "b.n")
+    near = (F.least("a.n", "b.n") * SIMILAR[1] >= large * SIMILAR[0]) & (apart <= F.when(large <= FEW, ACCEPT_FEW).otherwise(ACCEPT))
+
+    def differ(w: Column, mask: Column) -> Column:
+        return F.bit_count(F.get(F.col("a.wide"), w).bitwiseXOR(F.get(F.col("b.wide"), w)).bitwiseAND(mask))
+
+    earlier = F.exists(F.slice(known, F.lit(1), F.col("a.slot")), lambda x: differ(x["w0"], x["m0"]) + differ(x["w1"], x["m1"]) <= x["t"])
+
+    def verified(close: DataFrame) -> DataFrame:
         needed = close.select(F.explode(F.array("a", "b")).alias("fp")).distinct()
         sets = C.cut(shingle_sets(texts_of(needed), words).groupBy("fp").agg(F.first("shingles").alias("shingles")))
         left, right = sets.select(F.col("fp").alias("a"), F.col("shingles").alias("x")), sets.select(F.col("fp").alias("b"), F.col("shingles").alias("y"))
         both = F.size(F.array_intersect("x", "y"))
         return close.join(left, "a").join(right, "b").where(both * (SIMILAR[0] + SIMILAR[1]) >= (F.size("x") + F.size("y")) * SIMILAR[0]).select("a", "b")
 
-    # Dense groups first: a node that shares two buckets with their smallest node is checked against it alone. Pairs
-    # inside the groups that come of this need no link of their own; all others are compared below.
-    rows = rows_of(nodes, keys[: 3 * width])
-    first = rows.groupBy("key").agg(F.min("fp").alias("a"), F.max("fp").alias("top")).where("a < top").select("key", "a")
-    stars = rows.join(first, "key").where(F.col("fp") > F.col("a")).groupBy("a", F.col("fp").alias("b")).agg(F.count("*").alias("hits")).where("hits >= 2").select("a", "b")
-    stars = C.cut(verified(stars))
-    roots = components(stars).withColumnRenamed("node", "fp")
-    rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "wide", F.col("wide")[0].alias("u"), F.col("wide")[1].alias("v"), F.coalesce("root", "fp").alias("root")))
-    apart = F.bit_count(F.col("a.u").bitwiseXOR(F.col("b.u"))) + F.bit_count(F.col("a.v").bitwiseXOR(F.col("b.v")))
-    pairs = None
-    for at in range(0, len(tables), 3 * width):  # one round of tables at a time, so that the disk holds one round's rows
-        rows = rows_of(rooted, keys[at : at + 3 * width], "u", "v", "root")
-        a, b = rows.alias("a"), rows.alias("b")
-        found = a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.fp") < F.col("b.fp")) & (F.col("a.root") != F.col("b.root")) & (apart <= FIRST_LOOK))
-        part = C.cut(found.select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).distinct())
-        pairs = part if pairs is None else pairs.unionByName(part)
-    pairs = pairs.distinct()
-    return stars.unionByName(verified(pairs))
-
-
-def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float = 0.0, docs: DataFrame | None = None, words: int = 5) -> DataFrame:
+    def crowded(rows: DataFrame) -> DataFrame:
+        """Rows of keys that several groups hold, with the number of the key's rows and the wide fingerprints; cut."""
+        held = rows.groupBy("key").agg(F.min("root").alias("_lo"), F.max("root").alias("_hi"), F.count("*").alias("many"), F.max("store").alias("_s")).where("_lo < _hi and _s").select("key", "many")
+        return C.cut(rows.join(held, "key").join(nodes, "fp").select("key", "slot", "store", "fp", "root", "many", "wide", "n"))
+
+    step = -(-len(tables) // -(-len(tables) // ROUND))
+    first = crowded(table_rows(nodes.withColumn("root", F.col("fp")), tables[:step]))
+    degree = C.cut(first.groupBy("fp").agg(F.sum(F.col("many") - 1).alias("degree")))
+    ranked = first.join(degree, "fp")
+    pivots = ranked.where("store").groupBy("key").agg(F.max_by(F.struct("fp", "wide", "n", "degree"), F.struct("degree", "fp")).alias("x")).select("key", "x.*")
+    stars = ranked.alias("b").join(pivots.alias("a"), (F.col("a.key") == F.col("b.key")) & (F.struct("a.degree", "a.fp") > F.struct("b.degree", "b.fp")) & near)
+    stars = C.cut(stars.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.max("a.degree").alias("degree")))
+    linked = C.cut(verified(stars.select("a", "b")).join(stars, ["a", "b"]))
+    # each node goes to the pivot of highest rank that it links to; ranks grow along the way, and a few jumps come near its end
+    roots = linked.groupBy("b").agg(F.max(F.struct("degree", "a")).alias("x")).select(F.col("b").alias("fp"), F.col("x.a").alias("root"))
+    for _ in range(3):
+        roots = C.cut(roots.join(roots.select(F.col("fp").alias("root"), F.col("root").alias("_next")), "root", "left").select("fp", F.coalesce("_next", "root").alias("root")))
+    rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "wide", F.coalesce("root", "fp").alias("root")))
+    found = None
+    for at in range(0, len(tables), step):  # a part of the tables at a time, so that the disk holds one part's rows
+        rows = crowded(table_rows(rooted, tables[at : at + step], at))
+        same = (F.col("a.key") == F.col("b.key")) & F.col("a.store") & (F.col("a.fp") < F.col("b.fp")) & (F.col("a.root") != F.col("b.root"))
+        part = C.cut(rows.alias("a").join(rows.alias("b"), same & near & ~earlier).select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).distinct())
+        found = part if found is None else found.unionByName(part)
+    return linked.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).unionByName(verified(found))
+
+
+def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, docs: DataFrame | None = None, words: int = 5) -> DataFrame:
     """(fp, root, component): the group's own root and the smallest _k in it, for each fingerprint (for wide ones of `docs`, for its hash)."""
     if width == 1:
         nodes = C.cut(prints.groupBy("fp").agg(F.min("_k").alias("lo")))
@@ -277,7 +395,7 @@ def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, accept: float
             chosen = C.small(wide.join(ids, "fp").select("fp", "_k", "_t"))
             return docs.select(C.order_id(F.col("doc_id")).alias("_k"), F.xxhash64("text").alias("_t"), "text").join(chosen, ["_k", "_t"]).select("fp", "text")
 
-        found = wide_links(wide.select("fp", "wide", "n"), width, accept, texts_of, words)
+        found = wide_links(wide.select("fp", "wide", "n"), width, texts_of, words)
         nodes = wide.select("fp", F.col("_k").alias("lo"))
     roots = components(found).withColumnRenamed("node", "fp")
     rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
@@ -294,10 +412,8 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prints.join(near_groups(prints), "fp").select(null("_k").alias("doc_id"), hex_of(F.col("fp")).alias("fingerprint"), null("component").alias("component_id"))
 
 
-#: The stage's fingerprint: 16 values over shingles of five words; texts of similarity 0.8 differ in about 155 of its
-#: 1,024 bits, with a deviation of about 11. Pairs of up to 205 are verified.
+#: The stage's fingerprint: 16 values over shingles of five words.
 STAGE = {"words": 5, "width": 16}
-STAGE_ACCEPT = 0.2005
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -310,7 +426,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """
     prints = C.cut(fingerprints(docs, **STAGE))
     ids = prints.select("_k", "_t", F.xxhash64("fp").alias("fp"))
-    groups = near_groups(prints, width=STAGE["width"], accept=STAGE_ACCEPT, docs=docs, words=STAGE["words"])
+    groups = near_groups(prints, docs=docs, **STAGE)
     counted = ids.groupBy("_k", "_t", "fp").agg(F.count("*").alias("n"))
     best = counted.join(groups, "fp").groupBy("root").agg(F.min(F.struct("_k", "_t", "n")).alias("one"))
     best = C.cut(best.select("one.*"))

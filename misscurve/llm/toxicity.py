@@ -23,6 +23,8 @@ from misscurve.llm import common as C
 from misscurve.session import ship
 
 MOST_TOXIC, MOST_CLEAN = 1500, 2500
+#: Text that the learner turns into features at a time; the driver's memory follows it.
+TRAIN_BYTES = 1 << 17
 DIMS = 1 << 18
 PREFIXES = (4, 5, 6)
 
@@ -77,7 +79,7 @@ def train(texts: list[str], labels: list[int], steps: int = 150, rate: float = 0
     feats, sents, rows, sent_at = [], [], [], 0
     n, share = len(y), y.mean()
     df, toxic_df = np.zeros(DIMS), np.zeros(DIMS)
-    for a, _, data, offsets in C.chunks(pa.array(texts, pa.string())):
+    for a, _, data, offsets in C.chunks(pa.array(texts, pa.string()), TRAIN_BYTES):
         f, s, r, _, _ = featurize(data, offsets)
         feats.append(f.astype(np.int32))
         sents.append((s + sent_at).astype(np.int32))
@@ -86,7 +88,9 @@ def train(texts: list[str], labels: list[int], steps: int = 150, rate: float = 0
         pairs = np.unique((r[s] + a)[:, None] * DIMS + f)
         df += np.bincount(pairs % DIMS, minlength=DIMS)
         toxic_df += np.bincount(pairs % DIMS, weights=y[pairs // DIMS], minlength=DIMS)
-    f, s, r = np.concatenate(feats), np.concatenate(sents), np.concatenate(rows)
+    C.powers.cache_clear()
+    f, s, r = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (feats, sents, rows))
+    del feats, sents, rows
     if not len(r):
         return weights, -12.0
     keep = (toxic_df >= 3) & (toxic_df - df * share > screen * np.sqrt(df * share * (1 - share)))
@@ -95,6 +99,7 @@ def train(texts: list[str], labels: list[int], steps: int = 150, rate: float = 0
     place[used] = np.arange(len(used))
     at = place[f]
     sent, col = np.broadcast_to(s[:, None], f.shape)[at >= 0], at[at >= 0]
+    del f, s, at
     w = np.zeros(len(used) + 1)
     w[-1] = bias
     m, v = np.zeros_like(w), np.zeros_like(w)
