@@ -37,9 +37,9 @@ SIMILAR = (4, 5)
 BIT_SHARE = 0.152
 #: Bits of 1,024 that such sets may differ in (155 expected, deviation 12; up to 192 for sets of a few shingles).
 ACCEPT, ACCEPT_FEW, FEW = 192, 230, 20
-#: The chance that all tables miss a pair at the limit, the step of the dynamic programme over it, the most tables
-#: that are made of one width, and the tables whose rows are on disk at a time.
-MISS, GAIN_STEP, MOST_TABLES, ROUND = 0.01, 0.001, 480, 48
+#: The chance that all tables miss a pair at the limit, the step of the dynamic programme over it, and the tables whose rows
+#: are on disk at a time.
+MISS, GAIN_STEP, ROUND = 0.005, 0.0005, 48
 
 
 _LANES = np.uint64(0x0101010101010101)
@@ -229,29 +229,27 @@ def links(distinct: DataFrame, limit: int = 3) -> DataFrame:
     return near.select("a", "b").distinct()
 
 
-def wide_pools(sample: np.ndarray) -> dict[int, list[list[tuple[int, int]]]]:
-    """For each key width, the tables that can be had of (n, values) sampled fingerprints: (value, mask) pairs of each key.
+def wide_pool(sample: np.ndarray, bits: int, most: int) -> list[list[tuple[int, int]]]:
+    """At most so many tables for (n, values) sampled fingerprints: the (value, mask) pairs of each key of so many bits.
 
-    Each value is divided into 4, 3 or 2 parts of correlated bits; these are the first tables of a pool. Further rounds
-    pair the halves of all parts anew, so that two tables share half a key at most.
+    Each value is divided into cells of correlated bits, and a key is two cells. The cells are paired anew in each round
+    of a round-robin, so that the keys of a round share nothing and two keys share half at most.
     """
-    pools = {}
-    for parts in (4, 3, 2):
-        cells, tables = [], []
-        for w in range(sample.shape[1]):
-            for part in group_bits(np.ascontiguousarray(sample[:, w]), parts) if len(sample) > 1 else [list(range(k, BITS, parts)) for k in range(parts)]:
-                tables.append([(w, sum(1 << b for b in part))])
-                cells += [(w, sum(1 << b for b in part[k::2])) for k in (0, 1)]
-        last = len(cells) - 1
-        own = {frozenset((i, i + 1)) for i in range(0, last, 2)}
-        for r in range(last):  # the pairings of a round-robin
-            pairs = [(r, last), *[((r + k) % last, (r - k) % last) for k in range(1, last // 2 + 1)]]
-            if not any(frozenset(p) in own for p in pairs):
-                tables += [[cells[i], cells[j]] for i, j in pairs]
-            if len(tables) >= MOST_TABLES:
-                break
-        pools[parts] = tables[:MOST_TABLES]
-    return pools
+    half = bits - bits // 2
+    cells = []
+    for w in range(sample.shape[1]):
+        column = np.ascontiguousarray(sample[:, w])
+        many = max(1, BITS // half)
+        cells += [(w, part[:half]) for part in (group_bits(column, many) if len(sample) > 1 else [list(range(k, BITS, many)) for k in range(many)])]
+    cells = cells[: len(cells) // 2 * 2]
+    mask = lambda cell, size: (cell[0], sum(1 << b for b in cell[1][:size]))
+    last, tables = len(cells) - 1, []
+    for r in range(last):
+        for i, j in [(r, last), *[((r + k) % last, (r - k) % last) for k in range(1, last // 2 + 1)]]:
+            tables.append([mask(cells[i], half), mask(cells[j], bits - half)])
+        if len(tables) >= most:
+            break
+    return tables[:most]
 
 
 def wide_plan(sample: np.ndarray, n: int, share: float = BIT_SHARE, miss: float = MISS) -> list[tuple[list[tuple[int, int]], int]]:
@@ -260,25 +258,26 @@ def wide_plan(sample: np.ndarray, n: int, share: float = BIT_SHARE, miss: float
     No thresholds over parts of useful width add up to the distance of a similarity of 0.8, so a dynamic programme takes
     the place of the exact sum: each table gets the threshold -1 (unused), 0 or 1 so that a pair with that share of differing bits
     is missed by all tables with a chance of `miss` at most, at the least cost of probes and candidates. The chance of a candidate is estimated on the sample.
-    The number of bits in a key grows with the logarithm of n, as the cheapest pool wins.
+    Keys have 4 or 6 bits more than n needs, so that chance matches stay a fixed share of the rows at any size.
     """
     best = None
     some = sample[:256]
     upper = np.triu_indices(len(some), 1)
     goal = int(np.ceil(-np.log(miss) / GAIN_STEP))
-    for tables in wide_pools(sample).values():
+    for bits in (n.bit_length() + 4, n.bit_length() + 6):
+        tables = wide_pool(sample, min(bits, BITS), 16 + int(1.25 * -np.log(miss) / (1 - share) ** bits))
         # least[g]: least cost of the tables so far that reach a gain of g steps (goal: that or more)
         least = np.full(goal + 1, np.inf)
         least[0] = 0.0
         steps = []
         for pairs in tables:
-            bits = sum(mask.bit_count() for _, mask in pairs)
+            own = sum(mask.bit_count() for _, mask in pairs)
             apart = sum((np.bitwise_count((some[:, w] & np.uint64(mask))[:, None] ^ (some[:, w] & np.uint64(mask))[None, :])[upper].astype(int) for w, mask in pairs), np.zeros(len(upper[0]), int))
             chosen, new, options = np.full(goal + 1, -1, np.int8), least.copy(), []
             for t in (0, 1):
-                hit = sum(comb(bits, j) * share**j * (1 - share) ** (bits - j) for j in range(t + 1))
-                probes = sum(comb(bits, j) for j in range(t + 1))
-                chance = max(probes / 2.0**bits, float((apart <= t).mean()) if len(apart) else 0.0)
+                hit = sum(comb(own, j) * share**j * (1 - share) ** (own - j) for j in range(t + 1))
+                probes = sum(comb(own, j) for j in range(t + 1))
+                chance = max(probes / 2.0**own, float((apart <= t).mean()) if len(apart) else 0.0)
                 crowd = 1 - np.exp(-n * chance)
                 cost = n * probes * (PROBE_COST + crowd * WIDE_COST) + n * n / 2 * chance * CANDIDATE_COST
                 gain = min(goal, int(-np.log1p(-hit) / GAIN_STEP))

@@ -89,17 +89,75 @@ def test_simhash_links_equal_brute_force(spark):
     assert got | {(b, a) for a, b in got} == want
 
 
-def test_simhash_stage_at_the_limit(spark):
-    """Pairs of similarity 0.811 are found, those of 0.778 are not (96 five-word shingles each)."""
+def test_simhash_stage_finds_pairs_from_the_limit_on(spark):
+    """Pairs of 96 five-word shingles each, similarity 0.95 to 0.78: nine of ten at 0.80 to 0.82, all but 2 in 100 above, none below the limit."""
     r = np.random.default_rng(11)
-    rows = []
-    for k in range(120):
+    rows, changed = [], {}
+    for k in range(480):
         text = [f"w{x}" for x in r.integers(0, 10**9, 100)]
-        changed = 10 if k < 60 else 12
-        rows += [(2 * k, " ".join(text)), (2 * k + 1, " ".join(text[:-changed] + [f"x{x}" for x in r.integers(0, 10**9, changed)]))]
+        c = 2 + k % 11
+        changed[2 * k + 1] = c
+        rows += [(2 * k, " ".join(text)), (2 * k + 1, " ".join(text[:-c] + [f"x{x}" for x in r.integers(0, 10**9, c)]))]
     kept = {x.doc_id for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()}
-    assert len(kept & set(range(1, 120, 2))) <= 2
-    assert kept >= set(range(0, 240, 2)) | set(range(121, 240, 2))
+    found = lambda cs: [i not in kept for i, c in changed.items() if c in cs]
+    assert kept >= set(range(0, 960, 2)) and not any(found({11, 12}))  # 85 / 107 and 84 / 108
+    assert np.mean(found({10})) >= 0.9 and np.mean(found(set(range(2, 10)))) >= 0.98  # 86 / 106 = 0.811
+
+
+def test_simhash_stage_joins_a_dense_group_and_a_chain(spark):
+    """Copies with one word changed each are linked through their centre; a chain is one group though its ends are far apart."""
+    r = np.random.default_rng(4)
+    base = [f"w{x}" for x in r.integers(0, 10**9, 120)]
+    rows = [(0, " ".join(base))]
+    for k in range(1, 60):
+        own = list(base)
+        for at in (10 + k % 90, 15 + k % 90):  # ten shingles: 0.84 to the base, less between copies
+            own[at] = f"c{k}x{at}"
+        rows.append((k, " ".join(own)))
+    chain = [f"v{x}" for x in range(100)]
+    for k in range(8):
+        rows.append((100 + k, " ".join(chain[6 * k :] + [f"n{x}" for x in range(6 * k)])))
+    kept = {x.doc_id for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()}
+    assert kept == {0, 100}
+
+
+def test_wide_plan_reaches_its_goal():
+    r = np.random.default_rng(2)
+    sample = r.integers(0, 2**63, (64, 16), dtype=np.uint64)
+    widths = []
+    for n in (10, 10**4, 10**6):
+        chosen = simhash.wide_plan(sample, n)
+        bits = [sum(m.bit_count() for _, m in pairs) for pairs, _ in chosen]
+        missed = np.prod([1 - sum(math.comb(b, j) * 0.152**j * 0.848 ** (b - j) for j in range(t + 1)) for b, (_, t) in zip(bits, chosen, strict=True)])
+        assert missed <= simhash.MISS * 1.1
+        widths.append(bits[0])
+    assert widths == sorted(widths) and widths[-1] >= 24
+
+
+def test_op10_equals_brute_force(spark):
+    import xxhash
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").collect()
+    bits, parent = {}, {}
+    for d in docs:
+        w = words("".join(c.lower() if c < "\x80" else c for c in d.text or ""))
+        sh = [b" ".join(w[i : i + 3]) for i in range(max(1, len(w) - 2))] if w else []
+        hs = [xxhash.xxh64_intdigest(x, 42) for x in sh]
+        bits[d.doc_id] = sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hs) > len(hs))
+        parent[d.doc_id] = d.doc_id
+
+    def root(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    ids = sorted(bits)
+    for i in ids:
+        for j in ids:
+            if i < j and (bits[i] ^ bits[j]).bit_count() <= 3 and root(i) != root(j):
+                parent[max(root(i), root(j))] = min(root(i), root(j))
+    got = {r.doc_id: (r.fingerprint, r.component_id) for r in simhash.op10(spark, "/root/testdata/sf0.001").collect()}
+    assert got == {i: (f"{bits[i]:016x}", root(i)) for i in ids}
 
 
 def test_simhash_stage_keeps_unrelated_groups_of_one_id(spark):
@@ -209,3 +267,62 @@ def test_empty_tables(spark):
     assert substrings.dedup(none).count() == line_dedup.dedup(none).count() == mixing.mix(none).count() == quality.judge(none).count() == 0
     assert simhash.stage(spark, none, "").count() == imatch.edit_likeness(none).count() == 0
     assert bpe.encode(none, public.path("byte_bpe_50k.tiktoken"), public.PATTERN).count() == 0
+
+
+def test_toxicity_scores_are_the_noisy_or_of_sentences(spark):
+    weights = np.random.default_rng(1).normal(0, 1, toxicity.DIMS).astype(np.float32)
+    texts = ["One two. Three four! five", "", "x", "a b c d e f\ng h"]
+    got = [r.toxicity.score for r in toxicity.score(spark.createDataFrame([*enumerate(texts)], "doc_id long, text string"), (weights, -1.0)).orderBy("row.doc_id").collect()]
+    for text, score in zip(texts, got, strict=True):
+        clean = 1.0
+        for part in [p for p in text.replace("!", ".").replace("\n", ".").split(".") if p.strip()]:
+            import pyarrow as pa
+
+            z = -1.0
+            for _, _, data, offsets in toxicity.C.chunks(pa.array([part])):
+                z += float(weights[toxicity.featurize(data, offsets)[0]].sum(dtype=np.float64))
+            clean *= 1 - 1 / (1 + math.exp(-z))
+        assert math.isclose(score, 1 - clean, abs_tol=1e-6)
+
+
+def test_toxicity_on_held_out_rows(spark):
+    sf = "/root/testdata/sf0.01"
+    known = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}
+    out = [r for r in toxicity.op2(spark, sf).collect() if r.held_out and r.doc_id in known]
+    assert np.mean([r.predicted == known[r.doc_id] for r in out]) >= 0.95
+
+
+def test_model_score_beats_the_base_on_held_out_rows(spark):
+    out = [r for r in brown.op5(spark, "/root/testdata/sf0.01").collect() if r.held_out]
+    n = sum(r.n_tokens for r in out)
+    assert sum(r.score for r in out) / n > sum(r.base_score for r in out) / n
+    assert all(r.score <= 0 and math.isfinite(r.score) for r in out)
+
+
+def test_imatch_knows_edited_texts(spark):
+    out = imatch.op9(spark, "/root/testdata/sf0.01").collect()
+    assert np.mean([r.near_edited > r.near_next for r in out]) >= 0.95
+
+
+def test_extraction_of_a_foreign_page():
+    model = extract.train([extract.template_labels(k) for k in range(150)], rounds=50)
+    story = [f"The {w} of the valley rose slowly over the old stone bridge, and the people who lived there spoke of little else for many weeks." for w in ("river", "water", "mist", "smoke")]
+    page = "<html><head><title>T</title><script>var x=1</script></head><body><nav><ul><li><a href=a>Home</a><li><a href=b>Shop</a></ul></nav><div class=story>" + "".join(f"<p>{x}</p>" for x in story) + "</div><footer><a href=c>Imprint</a> &copy; 2020 Someone</footer></body></html>"
+    text = extract.main_text(page, *model, extract.Features())[0]
+    assert all(x in text for x in story) and "Home" not in text and "var x" not in text
+
+
+def test_pipeline_runs_whole(spark):
+    import corpus_pipeline
+    from misscurve.llm import common as C
+
+    sf = "/root/testdata/sf0.001"
+    docs = C.load(spark, sf, "documents")
+    for k, (name, stage) in enumerate(corpus_pipeline.STAGES):
+        out = stage(spark, docs, sf)
+        ids = [r.doc_id for r in out.select("doc_id").collect()] if "doc_id" in out.columns else None
+        if k < len(corpus_pipeline.STAGES) - 1:
+            assert out.columns == docs.columns, name
+            assert set(ids) <= {r.doc_id for r in docs.select("doc_id").collect()}
+            docs = out.cache()
+    assert corpus_pipeline.run(spark, sf).count() == docs.count()
