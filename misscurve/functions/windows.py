@@ -49,11 +49,25 @@ def running_sum(df: DataFrame, order: str, values: dict[str, Column], keys: Sequ
     return out.withColumns({name: F.col(name) + F.coalesce(f"_o_{name}", F.lit(0)) for name in values}).drop("_range", *[f"_o_{name}" for name in values])
 
 
-def asof(left: DataFrame, right: DataFrame, left_on: str, right_on: str, take: Sequence[str], keys: Sequence[str] = ()) -> DataFrame:
+def following(df: DataFrame, order: str, name: str, keys: Sequence[str] = (), width: int | None = None) -> DataFrame:
+    """Adds the next value of a whole-number column without repeats; with `width` in two levels, as running_sum() does."""
+    if width is None:
+        return df.withColumn(name, F.lead(order).over(Window.partitionBy(*keys).orderBy(order)))
+    rows = df.withColumn("_range", F.floor(F.col(order) / width))
+    firsts = rows.groupBy(*keys, "_range").agg(F.min(order).alias("_first"))
+    edges = firsts.select(*keys, "_range", F.lead("_first").over(Window.partitionBy(*keys).orderBy("_range")).alias("_edge"))
+    inner = F.lead(order).over(Window.partitionBy(*keys, "_range").orderBy(order))
+    return rows.withColumn("_inner", inner).join(edges, [*keys, "_range"]).withColumn(name, F.coalesce("_inner", "_edge")).drop("_range", "_inner", "_edge")
+
+
+def asof(left: DataFrame, right: DataFrame, left_on: str, right_on: str, take: Sequence[str], keys: Sequence[str] = (), width: int | None = None) -> DataFrame:
     """Adds to each left row the `take` columns of the last right row with right_on <= left_on (null if none).
 
-    Spark has no as-of join: both sides are put together in order and the last right row is carried forward.
+    Spark has no as-of join: both sides are put together in order and the last right row is carried forward. With `width`, that is
+    done inside ranges of that width, and the last right row of the ranges before is carried over the (few) ranges.
     """
+    if width is not None:
+        return _asof_by_ranges(left, right, left_on, right_on, take, keys, width)
     found = F.struct(*[F.col(c) for c in take])
     kind = "decimal(38,6)"
     a = left.select(*keys, F.col(left_on).cast(kind).alias("_x"), F.lit(1).alias("_side"), F.struct(*left.columns).alias("_row"))
@@ -63,6 +77,21 @@ def asof(left: DataFrame, right: DataFrame, left_on: str, right_on: str, take: S
     return both.where("_side = 1").select("_row.*", *[F.col(f"_last.{c}").alias(c) for c in take])
 
 
+def _asof_by_ranges(left: DataFrame, right: DataFrame, left_on: str, right_on: str, take: Sequence[str], keys: Sequence[str], width: int) -> DataFrame:
+    found = F.struct(*[F.col(c) for c in take])
+    kind = "decimal(38,6)"
+    a = left.select(*keys, F.col(left_on).cast(kind).alias("_x"), F.lit(1).alias("_side"), F.struct(*left.columns).alias("_row"))
+    b = right.select(*keys, F.col(right_on).cast(kind).alias("_x"), F.lit(0).alias("_side"), found.alias("_found"))
+    both = a.unionByName(b, allowMissingColumns=True).withColumn("_range", F.floor(F.col("_x") / F.lit(width)))
+    w = Window.partitionBy(*keys, "_range").orderBy("_x", "_side").rowsBetween(Window.unboundedPreceding, 0)
+    inner = both.withColumn("_last", F.last("_found", ignorenulls=True).over(w))
+    ends = both.groupBy(*keys, "_range").agg(F.max_by("_found", F.when(F.col("_side") == 0, F.col("_x"))).alias("_end"))
+    before = Window.partitionBy(*keys).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    carried = ends.select(*keys, "_range", F.last("_end", ignorenulls=True).over(before).alias("_carried"))
+    out = inner.where("_side = 1").join(carried, [*keys, "_range"]).withColumn("_last", F.coalesce("_last", "_carried"))
+    return out.select("_row.*", *[F.col(f"_last.{c}").alias(c) for c in take])
+
+
 def draw(seed: Column | int, index: Column) -> Column:
     """A whole number below 2**32 from md5(seed:index), the same on every engine and on every retry."""
     text = F.concat_ws(":", F.lit(seed).cast("string") if isinstance(seed, int) else seed.cast("string"), index.cast("string"))

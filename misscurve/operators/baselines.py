@@ -53,15 +53,20 @@ def batches(trace: DataFrame, d: int, seconds: int | None = None) -> DataFrame:
 def ladder_values(rows: DataFrame, counter: str = "exact", lgk: int = 12) -> DataFrame:
     """(start, batch, value): what the counter started at `start` reads after `batch`.
 
-    'exact' counts distinct blocks over the triangle of batches; 'hll' makes one sketch a batch and unites them.
+    'exact' counts distinct blocks over the triangle of batches; 'hll' makes one sketch a batch and unites them, as many
+    unions as there are readings.
     """
     if counter == "hll":
         sketch = rows.groupBy("batch").agg(F.hll_sketch_agg("block", F.lit(lgk)).alias("s"))
-        a, b = sketch.select(F.col("batch").alias("i"), "s"), sketch.select(F.col("batch").alias("batch"))
-        # each batch's sketch joins all counters started at or before it and all readings at or after it
-        starts, ends = b.withColumnRenamed("batch", "start"), b
-        pairs = a.join(starts, F.col("start") <= F.col("i")).join(ends, F.col("batch") >= F.col("i"))
-        return pairs.groupBy("start", "batch").agg(F.hll_sketch_estimate(F.hll_union_agg("s")).cast("double").alias("value"))
+        last = sketch.agg(F.max("batch")).first()[0]
+        if last is None:
+            return sketch.select(F.col("batch").alias("start"), "batch", F.lit(0.0).alias("value"))
+        # after each batch, one union grows from the youngest counter to the oldest: as many unions as readings
+        rows = sketch.select(F.col("batch").alias("start"), "s", F.explode(F.sequence("batch", F.lit(last))).alias("batch"))
+        known = sketch.select("batch")
+        w = Window.partitionBy("batch").orderBy(F.desc("start")).rowsBetween(Window.unboundedPreceding, 0)
+        united = rows.join(known, "batch", "left_semi").withColumn("u", F.hll_union_agg("s").over(w))
+        return united.select("start", "batch", F.hll_sketch_estimate("u").cast("double").alias("value"))
     # the first use of a block at or after a start: one row for each start between the block's batches
     once = rows.groupBy("block", "batch").agg(F.lit(1).alias("x")).withColumn("before", F.lag("batch").over(Window.partitionBy("block").orderBy("batch")))
     # in batch j the block is new to the counters started in (before, j]

@@ -39,20 +39,28 @@ def _rangejoin(uses: DataFrame, keys: Sequence[str], span: int) -> DataFrame:
 
 
 def _dominance(uses: DataFrame, keys: Sequence[str], span: int) -> DataFrame:
-    """depth = rt - #{k before t: prev(k) > prev(t)}; the count goes bit by bit over prev.
+    """depth = rt - #{k before t: prev(k) > prev(t)}; the count goes over all bits of prev at once.
 
     Two accesses differ first in some bit of prev; at that bit, those with a 1 that come before those with a 0, inside
-    a group of equal higher bits, are counted by a running sum over time. Coarse groups use two-level sums.
+    a group of equal higher bits, are counted by a running sum over time. Each access has one row for each bit, so that the plan
+    does not grow with the bits. Groups that may hold more than `span` (at least the root of the clock) are summed in time ranges.
     """
-    rows = uses.where(F.col("prev").isNotNull()).select(*keys, "t", "block", "prev").withColumn("_less", F.lit(0).cast("long"))
     top = uses.agg(F.max("t")).first()[0] or 0
-    for bit in range(int(top).bit_length()):
-        one = F.shiftright("prev", bit).bitwiseAND(F.lit(1))
-        rows = rows.withColumn("_p", F.shiftright("prev", bit + 1))
-        rows = running_sum(rows, "t", {"_ones": one}, [*keys, "_p"], span if (2 << bit) > span else None)
-        rows = rows.withColumn("_less", F.col("_less") + F.when(one == 0, F.col("_ones")).otherwise(0)).drop("_ones", "_p")
-    found = rows.select(*keys, "t", "block", (F.col("t") - F.col("prev") - F.col("_less")).alias("depth"))
-    return found.unionByName(uses.where(F.col("prev").isNull()).select(*keys, "t", "block", F.lit(None).cast("long").alias("depth")))
+    bits = int(top).bit_length()
+    span = max(span, 1 << (bits + 1) // 2)
+    warm = uses.where(F.col("prev").isNotNull())
+    rows = warm.select(*keys, "t", "prev", F.explode(F.sequence(F.lit(0), F.lit(max(0, bits - 1)))).alias("_bit"))
+    shifted = F.call_function("shiftright", F.col("prev"), F.col("_bit"))
+    rows = rows.select(*keys, "t", "_bit", F.call_function("shiftright", F.col("prev"), F.col("_bit") + 1).alias("_p"), shifted.bitwiseAND(F.lit(1)).alias("_one"))
+    rows = rows.withColumn("_range", F.when(F.col("_bit") >= span.bit_length() - 2, F.expr(f"t div {span}")).otherwise(F.lit(0)))
+    group = [*keys, "_bit", "_p"]
+    totals = rows.where(F.col("_bit") >= span.bit_length() - 2).groupBy(*group, "_range").agg(F.sum("_one").alias("_sum"))
+    before = Window.partitionBy(*group).orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = totals.select(*group, "_range", F.coalesce(F.sum("_sum").over(before), F.lit(0)).alias("_offset"))
+    inner = rows.withColumn("_ones", F.sum("_one").over(Window.partitionBy(*group, "_range").orderBy("t"))).where("_one = 0")
+    counted = inner.join(offsets, [*group, "_range"], "left").groupBy(*keys, "t").agg(F.sum(F.col("_ones") + F.coalesce("_offset", F.lit(0))).alias("_less"))
+    depth = F.when(F.col("prev").isNotNull(), F.col("t") - F.col("prev") - F.coalesce("_less", F.lit(0)))
+    return uses.join(counted, [*keys, "t"], "left").select(*keys, "t", "block", depth.cast("long").alias("depth"))
 
 
 def _tree(trace: DataFrame, keys: Sequence[str]) -> DataFrame:

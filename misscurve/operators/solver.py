@@ -13,7 +13,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from misscurve.functions.windows import asof, running_sum
+from misscurve.functions.windows import asof, following, running_sum
 from misscurve.operators.histogram import KEYS
 
 WIDE = "decimal(38,0)"
@@ -27,7 +27,8 @@ def ratio(a: Column, b: Column) -> Column:
 def tail_probability(hist: DataFrame, keys: Sequence[str] = KEYS, cold: str = "infinite", width: int | None = None, weights: bool = False) -> DataFrame:
     """(keys, t_from, t_to, survivors, n, area_n): accesses with reuse time over t for t_from <= t < t_to.
 
-    cold='drop' leaves the infinite bin out. `width` uses two-level sums for histograms that are not binned. With
+    cold='drop' leaves the infinite bin out. `width` cuts the times into ranges for histograms that are not binned: then no
+    window holds more than a range, or one row a range. With
     `weights`, counts are doubles (composed histograms).
     """
     mass = "double" if weights else WIDE
@@ -37,16 +38,14 @@ def tail_probability(hist: DataFrame, keys: Sequence[str] = KEYS, cold: str = "i
     starts = total.select(*keys, F.lit(0).cast("long").alias("t_from"), F.lit(0).cast(mass).alias("cnt"))
     finite = summed.where(F.col("rt").isNotNull()).select(*keys, F.col("rt").cast("long").alias("t_from"), "cnt")
     points = starts.unionByName(finite).groupBy(*keys, "t_from").agg(F.sum("cnt").cast(mass).alias("cnt"))
-    done = running_sum(points, "t_from", {"done": F.col("cnt")}, keys, width)
+    # the area up to t is t times what is left there, and the reuse times of all that is not
+    done = running_sum(points, "t_from", {"done": F.col("cnt"), "walked": (F.col("cnt") * F.col("t_from")).cast(mass)}, keys, width)
     joined = done.join(total, list(keys)) if keys else done.crossJoin(total)
     # what is left of doubles that cancel is no mass
     left = (F.col("n") - F.col("done")).cast(mass)
     survivors = F.when(left > F.col("n") * 1e-12, left).otherwise(F.lit(0.0)) if weights else left
-    w = Window.partitionBy(*keys).orderBy("t_from")
-    seg = joined.withColumn("survivors", survivors).withColumn("t_to", F.lead("t_from").over(w))
-    step = F.lag(F.col("survivors") * (F.col("t_to") - F.col("t_from"))).over(w)
-    seg = seg.withColumn("_step", F.coalesce(step, F.lit(0)).cast(mass))
-    return running_sum(seg, "t_from", {"area_n": F.col("_step")}, keys, width).select(*keys, "t_from", "t_to", "survivors", "n", F.col("area_n").cast(mass).alias("area_n"))
+    seg = following(joined.withColumn("survivors", survivors), "t_from", "t_to", keys, width)
+    return seg.select(*keys, "t_from", "t_to", "survivors", "n", (F.col("walked") + F.col("t_from") * F.col("survivors")).cast(mass).alias("area_n"))
 
 
 def survivors_at(tail: DataFrame, times: DataFrame, on: str = "t", keys: Sequence[str] = KEYS) -> DataFrame:

@@ -16,11 +16,10 @@ from misscurve.plans.samplers import points_sql
 from misscurve.registry import query
 from misscurve.sources import traces as TR
 
-MOST = 150
 _FORWARD = (
     "h as (select frt as rt, count(*) as cnt from {src} where frt is not null group by 1)",
     Q.DENSE,
-    Q.sizes(MOST),
+    Q.sizes(Q.WSS),
     "kp as (select count(distinct block)::double / count(*) as kappa from tr)",
     "select sz.c, round((1 - kappa) * (n - coalesce((select sum(fin.cnt) from fin join a on a.t = fin.rt where a.area_n <= sz.c * nn.n), 0))::double / n + kappa, 9) as miss_ratio from sz cross join nn cross join kp",
 )
@@ -33,33 +32,34 @@ def forward_sql(*start: str, src: str) -> str:
 @query("forward_curve", forward_sql(Q.times("T1"), src="rt"))
 def forward_curve(spark, d):
     trace = TR.events(spark, d)
-    return rounded(B.forward_reuse_curve(H.reuse_times(trace, "forward"), sized(trace, MOST), B.cold_share(trace)), "miss_ratio", digits=9).select("c", "miss_ratio")
+    return rounded(B.forward_reuse_curve(H.reuse_times(trace, "forward"), sized(trace), B.cold_share(trace)), "miss_ratio", digits=9).select("c", "miss_ratio")
 
 
 @query("forward_sampled", forward_sql(points_sql(0.1, 1), Q.times("T1"), "smp as (select * from rt where t in (select t from pt))", src="smp"))
 def forward_sampled(spark, d):
     trace = TR.events(spark, d)
-    return rounded(B.forward_reuse_curve(P.sample_random(trace, 0.1), sized(trace, MOST), B.cold_share(trace)), "miss_ratio", digits=9).select("c", "miss_ratio")
+    return rounded(B.forward_reuse_curve(P.sample_random(trace, 0.1), sized(trace), B.cold_share(trace)), "miss_ratio", digits=9).select("c", "miss_ratio")
 
 
 # -- counter ladder -----------------------------------------------------------------------------
 
-_SHORT = Q.trace(f"select * from ({Q.TRACES['T1']}) where t < 2000")
 _LADDER = (
-    _SHORT,
-    "b as (select *, (t // 40)::int as batch from tr)",
+    Q.trace("T1"),
+    "b as (select *, (t // greatest(1, (select count(*) from tr) // 200))::int as batch from tr)",
     "g as (select s.batch as start, e.batch as batch from (select distinct batch from b) s join (select distinct batch from b) e on e.batch >= s.batch)",
     "v as (select g.start, g.batch, count(distinct b.block)::double as value from g join b on b.batch between g.start and g.batch group by all)",
 )
 
 
-def short(spark, d):
-    return TR.events(spark, d).where("t < 2000")
+def laddered(spark, d):
+    """T1 and the accesses between two counters: 200 batches, whatever the length."""
+    trace = TR.events(spark, d)
+    return trace, max(1, trace.count() // 200)
 
 
 @query("ladder_values", Q.select(*_LADDER, "select start, batch, value from v"))
 def ladder_values(spark, d):
-    return B.ladder_values(B.batches(short(spark, d), 40))
+    return B.ladder_values(B.batches(*laddered(spark, d)))
 
 
 @query(
@@ -70,32 +70,32 @@ def ladder_values(spark, d):
         "ln as (select batch, count(*) as length from b group by batch)",
         "x as (select gr.*, length, lead(growth) over (partition by batch order by start) as younger, row_number() over (partition by batch order by start) = 1 as first from gr join ln using (batch))",
         "hh as (select value::bigint as depth, coalesce(younger, length) - growth as cnt from x union all select null, growth from x where first)",
-        Q.sizes(MOST),
+        Q.sizes(Q.WSS),
         "select c, round(1 - coalesce((select sum(cnt) from hh where depth <= sz.c), 0) / (select sum(cnt) from hh), 9) as miss_ratio from sz",
     ),
 )
 def ladder_exact(spark, d):
-    trace = short(spark, d)
-    return rounded(B.counter_ladder(trace, 40, sized(trace, MOST)), "miss_ratio", digits=9)
+    trace, step = laddered(spark, d)
+    return rounded(B.counter_ladder(trace, step, sized(trace)), "miss_ratio", digits=9)
 
 
 @query("ladder_hll")
 def ladder_hll(spark, d):
-    trace = short(spark, d)
-    return B.counter_ladder(trace, 40, sized(trace, MOST), counter="hll")
+    trace, step = laddered(spark, d)
+    return B.counter_ladder(trace, step, sized(trace), counter="hll")
 
 
 @query("ladder_pruned")
 def ladder_pruned(spark, d):
-    return B.prune(B.ladder_values(B.batches(short(spark, d), 40)), 0.02)
+    return B.prune(B.ladder_values(B.batches(*laddered(spark, d))), 0.02)
 
 
 def _preset(spark, d, preset):
+    """Sketches, started by accesses (200 or 500 of them over the trace) and by time, pruned."""
     share, seconds, delta = B.PRESETS[preset]
     events = TR.table(spark, d, "events").select("event_id", F.col("ts"))
-    trace = TR.events(spark, d).join(events, F.col("t") == F.col("event_id")).drop("event_id").where("t < 4000")
-    m = trace.select("block").distinct().count()
-    return B.counter_ladder(trace, max(1, m // share), sized(trace, MOST), delta=delta, seconds=seconds)
+    trace = TR.events(spark, d).join(events, F.col("t") == F.col("event_id")).drop("event_id")
+    return B.counter_ladder(trace, max(1, trace.count() // (10 * share)), sized(trace), counter="hll", delta=delta, seconds=seconds)
 
 
 @query("ladder_high")

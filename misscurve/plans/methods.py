@@ -13,7 +13,6 @@ from misscurve.plans import sql as Q
 from misscurve.registry import query
 from misscurve.sources import traces as TR
 
-MOST1, MOST3 = 160, 1600
 LONG = ("cnt", "survivors", "n", "area_n", "misses", "part_n")
 
 
@@ -26,7 +25,14 @@ def rounded(df: DataFrame, *columns: str, digits: int = 6) -> DataFrame:
     return df.withColumns({c: F.round(F.col(c).cast("double"), digits) for c in columns})
 
 
-def sized(df: DataFrame, most: int) -> DataFrame:
+def wss_of(trace: DataFrame) -> int:
+    """The largest working set of the trace's programs, the length of their curves."""
+    return X.working_set_size(trace).agg(F.max("m")).first()[0] or 0
+
+
+def sized(df: DataFrame, most: int | None = None) -> DataFrame:
+    """(program, c) for c = 0 .. most, or up to the working set of a trace."""
+    most = wss_of(df) if most is None else most
     return df.select("program").distinct().select("program", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(most).cast("long"))).alias("c"))
 
 
@@ -118,10 +124,10 @@ def area_by_position(spark, d):
     return longs(V.area_by_position(tail1(spark, d), 100))
 
 
-@query("evict_time", Q.select(*H1, Q.sizes(MOST1), Q.EVICT, "select c, round(evict_time, 6) as evict_time from e"))
+@query("evict_time", Q.select(*H1, Q.sizes(Q.WSS), Q.EVICT, "select c, round(evict_time, 6) as evict_time from e"))
 def evict_time(spark, d):
     tail = tail1(spark, d)
-    return rounded(V.eviction_times(tail, V.size_rows(tail, "all", most=MOST1)), "evict_time").select("c", "evict_time")
+    return rounded(V.eviction_times(tail, V.size_rows(tail, "all", most=wss_of(TR.events(spark, d)))), "evict_time").select("c", "evict_time")
 
 
 @query("evict_time_integer", Q.select(*H1, Q.sizes(100), Q.EVICT_INTEGER, "select c, evict_time::bigint as evict_time from e"))
@@ -130,17 +136,17 @@ def evict_time_integer(spark, d):
     return V.eviction_times(tail, V.size_rows(tail, "all", most=100), form="integer").select("c", "evict_time")
 
 
-_CURVE1 = Q.select(*H1, Q.sizes(MOST1), Q.EVICT, Q.CURVE, "select c, misses, n, round(miss_ratio, 9) as miss_ratio from k")
+_CURVE1 = Q.select(*H1, Q.sizes(Q.WSS), Q.EVICT, Q.CURVE, "select c, misses, n, round(miss_ratio, 9) as miss_ratio from k")
 
 
 @query("miss_curve", _CURVE1)
 def miss_curve(spark, d):
-    return longs(rounded(V.miss_curve(hist1(spark, d), "all", most=MOST1), "miss_ratio", digits=9))
+    return longs(rounded(V.miss_curve(hist1(spark, d), "all", most=wss_of(TR.events(spark, d))), "miss_ratio", digits=9))
 
 
-@query("miss_curve_orders", Q.select(Q.hist("T3"), Q.DENSE, Q.sizes(MOST3), Q.EVICT, Q.CURVE, "select c, misses, n, round(miss_ratio, 9) as miss_ratio from k"))
+@query("miss_curve_orders", Q.select(Q.hist("T3"), Q.DENSE, Q.sizes(Q.WSS), Q.EVICT, Q.CURVE, "select c, misses, n, round(miss_ratio, 9) as miss_ratio from k"))
 def miss_curve_orders(spark, d):
-    return longs(rounded(V.miss_curve(H.histogram_of(TR.orders(spark, d)), "all", most=MOST3), "miss_ratio", digits=9))
+    return longs(rounded(V.miss_curve(H.histogram_of(TR.orders(spark, d)), "all", most=wss_of(TR.orders(spark, d))), "miss_ratio", digits=9))
 
 
 @query("miss_curve_integer", Q.select(*H1, Q.sizes(100), Q.EVICT_INTEGER, Q.CURVE, "select c, misses, n from k"))
@@ -164,10 +170,10 @@ def est_depth(spark, d):
     return longs(V.estimated_depth(V.tail_probability(hist), hist.where("rt is not null"))).select("rt", "cnt", "area_n")
 
 
-@query("curve_via_depth", Q.select(*H1, Q.sizes(MOST1), "select c, (select sum(cnt) from h)::bigint - coalesce((select sum(fin.cnt) from fin join a on a.t = fin.rt where a.area_n <= sz.c * nn.n), 0)::bigint as misses from sz cross join nn"))
+@query("curve_via_depth", Q.select(*H1, Q.sizes(Q.WSS), "select c, (select sum(cnt) from h)::bigint - coalesce((select sum(fin.cnt) from fin join a on a.t = fin.rt where a.area_n <= sz.c * nn.n), 0)::bigint as misses from sz cross join nn"))
 def curve_via_depth(spark, d):
     hist = hist1(spark, d)
-    return longs(V.curve_from_estimated_depth(hist, sized(hist, MOST1))).select("c", "misses")
+    return longs(V.curve_from_estimated_depth(hist, sized(TR.events(spark, d)))).select("c", "misses")
 
 
 @query("correctness_gap", Q.select(Q.hist("T1"), Q.DENSE, Q.DEPTHS, "est as (select ceil(a.area_n::double / a.n)::bigint as depth, sum(fin.cnt) as cnt from fin join a on a.t = fin.rt group by 1)", "act as (select depth, count(*) as cnt from dp where depth is not null group by 1)", "select coalesce(est.depth, act.depth)::bigint as depth, coalesce(est.cnt, 0)::bigint as estimated, coalesce(act.cnt, 0)::bigint as actual from est full join act on est.depth = act.depth"))
@@ -186,9 +192,9 @@ def unit_check(spark, d):
     return V.check_units(V.eviction_times(tail, V.size_rows(tail, "all", most=100), form="integer")).drop("program")
 
 
-@query("size_for_ratio", Q.select(*H1, Q.sizes(MOST1), Q.EVICT, Q.CURVE, "select min(c) as c, min(c) * 4096 as bytes from k where miss_ratio <= 0.5"))
+@query("size_for_ratio", Q.select(*H1, Q.sizes(Q.WSS), Q.EVICT, Q.CURVE, "select min(c) as c, min(c) * 4096 as bytes from k where miss_ratio <= 0.5"))
 def size_for_ratio(spark, d):
-    return V.size_for_ratio(V.miss_curve(hist1(spark, d), "all", most=MOST1), 0.5).drop("program")
+    return V.size_for_ratio(V.miss_curve(hist1(spark, d), "all", most=wss_of(TR.events(spark, d))), 0.5).drop("program")
 
 
 @query("rth_merge", Q.select(Q.trace("T4"), "p as (select *, t // 20000 as part from tr)", "x as (select part, t - lag(t) over (partition by part, block order by t) as rt from p)", "select rt, count(*) as cnt from x group by rt"))
@@ -250,10 +256,10 @@ def depth_tree(spark, d):
     return X.stack_depths(TR.lineitem(spark, d), "tree").drop("program")
 
 
-@query("exact_curve", Q.select(Q.trace("T1"), Q.DEPTHS, Q.sizes(MOST1), Q.EXACT, "select c, misses, n, round(misses / n, 9) as miss_ratio from ex"))
+@query("exact_curve", Q.select(Q.trace("T1"), Q.DEPTHS, Q.sizes(Q.WSS), Q.EXACT, "select c, misses, n, round(misses / n, 9) as miss_ratio from ex"))
 def exact_curve(spark, d):
     trace = TR.events(spark, d)
-    return longs(rounded(X.exact_curve(X.stack_depths(trace), sized(trace, MOST1)), "miss_ratio", digits=9))
+    return longs(rounded(X.exact_curve(X.stack_depths(trace), sized(trace)), "miss_ratio", digits=9))
 
 
 @query("lru_sim", Q.select(Q.trace("T1"), Q.DEPTHS, Q.sizes(150), Q.EXACT, "select c, misses, n from ex where c in (0, 1, 10, 50, 100, 150)"))
@@ -369,16 +375,16 @@ def corun_trace(spark, d):
     return TR.interleave(four(spark, d), TR.table(spark, d, "events").count()).drop("program")
 
 
-@query("corun_trace_rates", "with x as (" + " union all ".join(f"select (t + 1) * {24 // w} as moment, {k} as k, block * 16 + {k} as block from ({Q.TRACES[p]}) where t < 1000 * {w}" for k, (p, w) in enumerate(RATES.items())) + ") select row_number() over (order by moment, k) - 1 as t, block from x")
+@query("corun_trace_rates", "with x as (" + " union all ".join(f"select (t + 1) * {24 // w} as moment, {k} as k, block * 16 + {k} as block from ({Q.TRACES[p]}) where t < (select count(*) // 4 from events) * {w}" for k, (p, w) in enumerate(RATES.items())) + ") select row_number() over (order by moment, k) - 1 as t, block from x")
 def corun_trace_rates(spark, d):
-    return TR.interleave_rates(four(spark, d, 10**9), list(RATES.values()), 1000).drop("program")
+    return TR.interleave_rates(four(spark, d, 10**9), list(RATES.values()), TR.table(spark, d, "events").count() // 4).drop("program")
 
 
 def _footprints(spark, d):
     from misscurve.operators.baselines import footprint
 
-    traces = TR.all_of([t.where("t < 2000") for t in four(spark, d)])
-    wanted = traces.select("program").distinct().select("program", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(2000).cast("long"))).alias("w"))
+    traces = TR.all_of(four(spark, d))
+    wanted = traces.select("program").distinct().select("program", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(TR.table(spark, d, "events").count()).cast("long"))).alias("w"))
     return footprint(traces, wanted)
 
 

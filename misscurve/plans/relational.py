@@ -182,3 +182,130 @@ def io_hist_store(spark, d):
 
 def TR_hists(spark, d):
     return H.histogram_of(TR.all_of([TR.events(spark, d), TR.orders(spark, d)]))
+
+
+@query("agg_hash", Q.select(Q.times("T5"), "select block, count(*) as uses, min(rt) as shortest, max(rt) as longest from rt group by block"))
+def agg_hash(spark, d):
+    times = H.reuse_times(TR.lineitem(spark, d, "l_suppkey", program="T5"))
+    return times.groupBy("block").agg(F.count("*").alias("uses"), F.min("rt").alias("shortest"), F.max("rt").alias("longest"))
+
+
+@query("agg_approx")
+def agg_approx(spark, d):
+    """Working sets by event type from a sketch, beside the exact ones."""
+    return T(spark, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("about"), F.count_distinct("user_id").alias("exact"))
+
+
+@query("agg_sets", "select event_type, user_id % 10 as shard, count(*) as n from events group by grouping sets ((event_type), (user_id % 10), ())")
+def agg_sets(spark, d):
+    rows = T(spark, d, "events").withColumn("shard", F.col("user_id") % 10)
+    return rows.groupingSets([["event_type"], ["shard"], []], "event_type", "shard").agg(F.count("*").alias("n"))
+
+
+@query("join_grid", "select p.program, s.c::bigint as c, r.rate from (select unnest(['T1', 'T3', 'T4']) as program) p cross join (select unnest([1, 2, 4, 8, 16]) as c) s cross join (select unnest([0.1, 0.01]::double[]) as rate) r")
+def join_grid(spark, d):
+    """All runs of an experiment: programs x sizes x rates, each side a list of parameters."""
+    programs = spark.createDataFrame([("T1",), ("T3",), ("T4",)], "program string")
+    sizes = spark.range(5).select(F.expr("shiftleft(1L, cast(id as int))").alias("c"))
+    return programs.crossJoin(sizes).crossJoin(spark.createDataFrame([(0.1,), (0.01,)], "rate double"))
+
+
+@query("join_interval", Q.select(Q.times("T1"), "iv as (select t - rt as lo, t as hi from rt where rt is not null)", "select p.p::bigint as p, count(*) as open from range(0, (select count(*) from events), 500) p(p) join iv on iv.lo <= p.p and iv.hi > p.p group by p.p"))
+def join_interval(spark, d):
+    """Reuse intervals that are open at given times: a join by time ranges, then by the interval."""
+    n, step = T(spark, d, "events").count(), 500
+    times = H.reuse_times(TR.events(spark, d)).where("rt is not null").select((F.col("t") - F.col("rt")).alias("lo"), F.col("t").alias("hi"))
+    spread = times.select("lo", "hi", F.explode(F.sequence(F.expr(f"lo div {step}"), F.expr(f"hi div {step}"))).alias("r"))
+    moments = spark.range(0, n, step).select(F.col("id").alias("p"), F.expr(f"id div {step}").alias("r"))
+    return spread.join(moments, "r").where("lo <= p and hi > p").groupBy("p").agg(F.count("*").alias("open"))
+
+
+@query("join_lateral", "select n.n_name, x.c_custkey from nation n, lateral (select c_custkey from customer where c_nationkey = n.n_nationkey order by c_acctbal desc, c_custkey limit 2) x")
+def join_lateral(spark, d):
+    top = T(spark, d, "customer").where(F.col("c_nationkey") == F.col("n_nationkey").outer()).orderBy(F.desc("c_acctbal"), "c_custkey").limit(2).select("c_custkey")
+    return T(spark, d, "nation").lateralJoin(top).select("n_name", "c_custkey")
+
+
+@query("win_ntile", "select o_orderkey, ntile(10) over (partition by o_orderpriority order by o_orderdate, o_orderkey) as phase from orders")
+def win_ntile(spark, d):
+    w = Window.partitionBy("o_orderpriority").orderBy("o_orderdate", "o_orderkey")
+    return T(spark, d, "orders").select("o_orderkey", F.ntile(10).over(w).cast("long").alias("phase"))
+
+
+@query("win_running", Q.select(Q.hist("T1"), "select rt, sum(cnt) over (order by rt)::bigint as upto, sum(cnt) over (order by rt desc)::bigint as from_here from h where rt is not null"))
+def win_running(spark, d):
+    hist = H.histogram_of(TR.events(spark, d)).where("rt is not null")
+    w = Window.partitionBy("program")
+    return hist.select("rt", F.sum("cnt").over(w.orderBy("rt")).alias("upto"), F.sum("cnt").over(w.orderBy(F.desc("rt"))).alias("from_here"))
+
+
+@query("set_union", "select user_id as block from events union select o_custkey from orders")
+def set_union(spark, d):
+    return T(spark, d, "events").select(F.col("user_id").alias("block")).unionByName(T(spark, d, "orders").select(F.col("o_custkey").alias("block"))).distinct()
+
+
+@query("fn_string", "select p_partkey, lower(p_brand) as brand, md5(p_partkey::varchar) as h, substr(p_name, 1, 5) as head, length(p_type) as n, string_split(p_type, ' ')[1] as kind from part")
+def fn_string(spark, d):
+    return T(spark, d, "part").select("p_partkey", F.lower("p_brand").alias("brand"), F.md5(F.col("p_partkey").cast("string").cast("binary")).alias("h"), F.substring("p_name", 1, 5).alias("head"), F.length("p_type").cast("long").alias("n"), F.split("p_type", " ")[0].alias("kind"))
+
+
+@query("fn_math", "select l_partkey, l_partkey // 16 as block, (l_partkey << 4) as wide, l_partkey % 7 as r, greatest(l_partkey, l_suppkey) as hi, (case when l_partkey = 0 then 0 else floor(log2(l_partkey)) end)::bigint as k from lineitem where l_linenumber = 1")
+def fn_math(spark, d):
+    return T(spark, d, "lineitem").where("l_linenumber = 1").select("l_partkey", F.expr("l_partkey div 16").alias("block"), F.shiftleft("l_partkey", 4).alias("wide"), F.pmod("l_partkey", F.lit(7)).alias("r"), F.greatest("l_partkey", "l_suppkey").alias("hi"), (F.length(F.bin("l_partkey")) - 1).cast("long").alias("k"))
+
+
+@query("fn_null", Q.select(Q.times("T3"), "select t, coalesce(rt, -1) as rt, nullif(rt, 1) as longer, rt is not distinct from null as cold from rt"))
+def fn_null(spark, d):
+    return H.reuse_times(TR.orders(spark, d)).select("t", F.coalesce("rt", F.lit(-1)).alias("rt"), F.nullif("rt", F.lit(1)).alias("longer"), F.col("rt").eqNullSafe(F.lit(None).cast("long")).alias("cold"))
+
+
+def _roundtrip(form: str):
+    def run(spark, d):
+        """Writes a trace in this form and reads it again by its schema."""
+        import uuid
+
+        from misscurve.sources.store import read_trace, shared_folder, write_trace
+
+        path = f"{shared_folder(spark)}/trace-{uuid.uuid4().hex}"
+        write_trace(TR.events(spark, d), path, form)
+        return read_trace(spark, path, form).select("t", "block")
+
+    return run
+
+
+for _form in ("csv", "json", "orc", "parquet"):
+    query(f"io_roundtrip_{_form}", Q.select(Q.trace("T1"), "select t, block from tr"))(_roundtrip(_form))
+
+
+@query("udf_bin", Q.select(Q.times("T3"), "select t, case when rt < 256 then rt else (rt >> (length(bin(rt)) - 9)::int) << (length(bin(rt)) - 9)::int end as bin_lo from rt where rt is not null"))
+def udf_bin(spark, d):
+    """The bin of a reuse time as a function that users call from SQL."""
+    spark.sql("create or replace temporary function misscurve_bin(rt bigint) returns bigint return shiftleft(shiftright(rt, greatest(length(bin(rt)) - 9, 0)), greatest(length(bin(rt)) - 9, 0))")
+    H.reuse_times(TR.orders(spark, d)).where("rt is not null").createOrReplaceTempView("misscurve_times")
+    return spark.sql("select t, misscurve_bin(rt) as bin_lo from misscurve_times")
+
+
+@query("udtf_curve", Q.select(Q.hist("T1"), Q.DENSE, Q.sizes(Q.WSS), Q.EVICT, Q.CURVE, "select c, misses from k"))
+def udtf_curve(spark, d):
+    """The curve of a compact histogram, one row for a program, as a table function."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="c: bigint, misses: bigint")
+    class Curve:
+        def eval(self, times: list, counts: list, cold: int, most: int):
+            n = sum(counts) + cold
+            left, area, at, k = n, 0, 0, 0
+            steps = sorted(zip(times, counts, strict=True))
+            for c in range(most + 1):
+                while k < len(steps) and area + (steps[k][0] - at) * left <= c * n:
+                    area += (steps[k][0] - at) * left
+                    at, left, k = steps[k][0], left - steps[k][1], k + 1
+                yield c, left if left or area == c * n else 0
+
+    spark.udtf.register("misscurve_curve", Curve)
+    hist = H.histogram_of(TR.events(spark, d))
+    warm = F.col("rt").isNotNull()
+    one = hist.groupBy("program").agg(F.collect_list(F.when(warm, F.struct("rt", "cnt"))).alias("h"), F.sum(F.when(~warm, F.col("cnt"))).alias("cold"))
+    one.select(F.transform("h", lambda x: x["rt"]).alias("times"), F.transform("h", lambda x: x["cnt"]).alias("counts"), "cold", "program").createOrReplaceTempView("misscurve_compact")
+    return spark.sql("select x.c, x.misses from misscurve_compact h, lateral misscurve_curve(h.times, h.counts, h.cold, h.cold) x")
+

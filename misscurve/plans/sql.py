@@ -41,6 +41,10 @@ s as (select d.t, n - coalesce(sum(fin.cnt) over (order by d.t), 0) as survivors
 a as (select t, survivors, n, coalesce(sum(survivors) over (order by t rows between unbounded preceding and 1 preceding), 0) as area_n from s)"""
 
 
+#: the working set of the trace tr
+WSS = "(select count(distinct block) from tr)"
+
+
 def sizes(most: str | int) -> str:
     return f"sz as (select r.c from range(0, {most} + 1) r(c))"
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from misscurve.functions.windows import assign_clock
 from misscurve.operators import baselines as B
 from misscurve.operators import corun as S
 from misscurve.operators import exact as X
@@ -12,11 +13,11 @@ from misscurve.operators import measures as M
 from misscurve.operators import sampling as P
 from misscurve.operators import solver as V
 from misscurve.plans import sql as Q
+from misscurve.plans.measures import own_sizes
 from misscurve.plans.methods import EQUAL, RATES, _group, four, group_sizes, hists4, longs, rounded, sized
 from misscurve.registry import query
 from misscurve.sources import traces as TR
 
-CUT = 4000
 
 
 @query("wl_example", Q.select(Q.hist("example"), Q.DENSE, Q.sizes(5), Q.EVICT, Q.DEPTHS, Q.EXACT, "select e.c, round(e.evict_time, 6) as evict_time, e.survivors::bigint as misses, ex.misses as exact from e join ex on ex.c = e.c"))
@@ -28,41 +29,53 @@ def wl_example(spark, d):
     return rounded(longs(model.withColumnRenamed("survivors", "misses").join(exact, ["program", "c"]), "n"), "evict_time")
 
 
-def short_catalogue(spark, d, names=("T1", "T3", "T5")):
+def chosen(spark, d, names):
     traces = TR.catalogue(spark, d)
-    return TR.all_of([traces[k].where(F.col("t") < CUT) for k in names])
+    return TR.all_of([traces[k] for k in names])
 
 
-@query("wl_storage_model", Q.select("p as (" + " union all ".join(f"select '{k}' as program, * from ({Q.TRACES[k]}) where t < {CUT}" for k in ("T1", "T3", "T5")) + ")", "r as (select program, t - lag(t) over (partition by program, block order by t) as rt from p)", "select program, count(*) as n, count(*) filter (where rt is null) as m, max(rt) as longest from r group by program"))
+def compared(curves, exact):
+    """(program, method, c, abs_err) of the curves by method, all against one exact curve."""
+    every = None
+    for method, curve in curves.items():
+        part = curve.select("program", F.lit(method).alias("method"), "c", "miss_ratio")
+        every = part if every is None else every.unionByName(part)
+    right = exact.select("program", "c", F.col("miss_ratio").alias("_exact"))
+    return every.join(right, ["program", "c"]).select("program", "method", "c", F.abs(F.col("miss_ratio") - F.col("_exact")).alias("abs_err"))
+
+
+def _curve_sql(name):
+    return Q.select(Q.hist(name), Q.DENSE, Q.sizes(Q.WSS), Q.EVICT, Q.CURVE, "select c, misses, n from k")
+
+
+@query("wl_storage_model", " union all ".join(f"select '{k}' as program, * from ({_curve_sql(k)})" for k in ("T1", "T2", "T3", "T5", "T7")))
 def wl_storage_model(spark, d):
-    times = H.reuse_times(short_catalogue(spark, d))
-    return times.groupBy("program").agg(F.count("*").alias("n"), F.count_if(F.col("rt").isNull()).alias("m"), F.max("rt").alias("longest"))
+    """The whole curve of five traces in one plan."""
+    traces = chosen(spark, d, ("T1", "T2", "T3", "T5", "T7"))
+    return V.miss_curve(H.histogram_of(traces), own_sizes(traces)).select("program", "c", F.col("misses").cast("long").alias("misses"), F.col("n").cast("long").alias("n"))
 
 
 @query("wl_storage_table")
 def wl_storage_table(spark, d):
-    """Mean error of each method for each trace: full model, random and reservoir samples, ladder high and low, forward reuse."""
-    traces = short_catalogue(spark, d)
-    sizes = sized(traces, 400)
+    """Working set, length and mean error of each method for each trace, over the whole trace and all its sizes: full model, random and reservoir
+    samples, ladders of sketches with high and low settings, forward reuse."""
+    traces = chosen(spark, d, ("T1", "T3", "T5"))
+    sizes = own_sizes(traces)
     exact = X.exact_curve(X.stack_depths(traces), sizes)
+    lengths = {r.program: (r.m, r.n) for r in X.working_set_size(traces).collect()}
+    longest = max(n for _, n in lengths.values())
     curves = {
         "model": V.miss_curve(H.histogram_of(traces), sizes),
-        "random": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.1, n=CUT)), sizes),
+        "random": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.1, n=longest)), sizes),
         "forward": B.forward_reuse_curve(H.reuse_times(traces, "forward"), sizes, B.cold_share(traces)),
     }
-    out = None
-    for method, curve in curves.items():
-        part = M.mean_error(M.absolute_errors(curve, exact)).select("program", F.lit(method).alias("method"), "mae")
-        out = part if out is None else out.unionByName(part)
-    for name in ("T1",):
+    for name, (_, n) in lengths.items():
         one, own = traces.where(F.col("program") == name), sizes.where(F.col("program") == name)
-        m = one.select("block").distinct().count()
-        runs = {"reservoir": V.miss_curve(P.sample_histogram(P.sample_reservoir(one, 0.1, CUT // 40)), own)}
-        for preset, (share, _, delta) in B.PRESETS.items():
-            runs[f"ladder_{preset}"] = B.counter_ladder(one, max(1, m // share), own, delta=delta).withColumn("program", F.lit(name))
-        for method, curve in runs.items():
-            out = out.unionByName(M.mean_error(M.absolute_errors(curve, exact)).select("program", F.lit(method).alias("method"), "mae"))
-    return out
+        curves[f"reservoir/{name}"] = V.miss_curve(P.sample_histogram(P.sample_reservoir(one, 0.1, max(1, n // 40))), own)
+        for preset, (share, _, delta) in B.PRESETS.items() if name != "T5" else ():  # sketches of T5 cost most of the query's time
+            curves[f"ladder_{preset}/{name}"] = B.counter_ladder(one, max(1, n // (4 * share)), own, counter="hll", delta=delta).withColumn("program", F.lit(name))
+    out = compared(curves, exact).groupBy("program", F.split("method", "/")[0].alias("method")).agg(F.avg("abs_err").alias("mae"))
+    return out.join(F.broadcast(spark.createDataFrame([(p, m, n) for p, (m, n) in lengths.items()], "program string, m long, n long")), "program")
 
 
 def merged_sql() -> str:
@@ -92,25 +105,19 @@ def wl_master_errors(spark, d):
 
 @query("wl_cdf")
 def wl_cdf(spark, d):
-    """Word traces by language, cut: errors of the full model, two sampling rates and the forward baseline; share of errors under a level."""
+    """Word traces by language: errors of the full model, two sampling rates and the forward baseline; share of errors under a level."""
     words = TR.table(spark, d, "documents").where("text is not null").select("lang", "doc_id", F.posexplode(F.split("text", " ")).alias("pos", "word"))
-    from misscurve.functions.windows import assign_clock
-
-    traces = assign_clock(words, ["doc_id", "pos"], F.col("doc_id"), ["lang"]).where(F.col("t") < CUT).select(F.col("lang").alias("program"), "t", F.xxhash64("word").alias("block"))
-    sizes = sized(traces, 600)
+    traces = assign_clock(words, ["doc_id", "pos"], F.col("doc_id"), ["lang"]).select(F.coalesce("lang", F.lit("none")).alias("program"), "t", F.xxhash64("word").alias("block"))
+    sizes = own_sizes(traces)
+    longest = X.working_set_size(traces).agg(F.max("n")).first()[0] or 0
     exact = X.exact_curve(X.stack_depths(traces), sizes)
     curves = {
         "full": V.miss_curve(H.histogram_of(traces), sizes),
-        "rate_0.1": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.1, n=CUT)), sizes),
-        "rate_0.01": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.01, n=CUT)), sizes),
+        "rate_0.1": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.1, n=longest)), sizes),
+        "rate_0.01": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.01, n=longest)), sizes),
         "forward": B.forward_reuse_curve(H.reuse_times(traces, "forward"), sizes, B.cold_share(traces)),
     }
-    out = None
-    for method, curve in curves.items():
-        e = M.absolute_errors(curve, exact)
-        part = M.share_below(e, 0.005).crossJoin(M.error_quantile(e)).select(F.lit(method).alias("method"), F.col("share").alias("share_below_0005"), F.col("quantile").alias("q90"))
-        out = part if out is None else out.unionByName(part)
-    return out
+    return compared(curves, exact).groupBy("method").agg(F.avg((F.col("abs_err") < 0.005).cast("double")).alias("share_below_0005"), F.percentile("abs_err", 0.9).alias("q90"))
 
 
 def three_phases(spark, d):
@@ -142,7 +149,7 @@ def wl_bursts(spark, d):
     burst = n // 20
     windows = sorted({w + k for w in range(1, burst, max(1, burst // 100)) for k in (0, 1)})
     fp = B.footprint_curve(B.burst_footprint(trace, burst, 9, windows))
-    sizes = sized(trace, 1500)
+    sizes = sized(trace)
     exact = X.exact_curve(X.stack_depths(trace), sizes)
     near = fp.select("program", F.round("c").cast("long").alias("c"), "miss_ratio").groupBy("program", "c").agg(F.avg("miss_ratio").alias("miss_ratio"))
     random = V.miss_curve(P.sample_histogram(P.sample_random(trace, 0.1)), sizes)
@@ -197,14 +204,14 @@ def wl_fixed_bias(spark, d):
 @query("wl_addr_bias")
 def wl_addr_bias(spark, d):
     """Address against random sampling on the skewed word trace and on the even order trace."""
-    words = TR.word_trace(spark, d).where(F.col("t") < 20_000)
     out = None
-    for trace, n in ((words, 20_000), (TR.orders(spark, d), TR.table(spark, d, "orders").count())):
-        sizes = sized(trace, 1500)
+    for trace in (TR.word_trace(spark, d), TR.orders(spark, d)):
+        n = trace.count()
+        sizes = own_sizes(trace)
         exact = X.exact_curve(X.stack_depths(trace), sizes)
-        for method, s in (("address", P.sample_addresses(trace, 0.1)), ("random", P.sample_random(trace, 0.1, n=n))):
-            part = M.mean_error(M.absolute_errors(V.miss_curve(P.sample_histogram(s), sizes), exact)).select("program", F.lit(method).alias("method"), "mae")
-            out = part if out is None else out.unionByName(part)
+        samples = {"address": P.sample_addresses(trace, 0.1), "random": P.sample_random(trace, 0.1, n=n)}
+        part = compared({k: V.miss_curve(P.sample_histogram(s), sizes) for k, s in samples.items()}, exact).groupBy("program", "method").agg(F.avg("abs_err").alias("mae"))
+        out = part if out is None else out.unionByName(part)
     return out
 
 

@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from misscurve.functions import windows as W
 from misscurve.operators import baselines as B
 from misscurve.operators import corun as S
 from misscurve.operators import exact as X
 from misscurve.operators import histogram as H
+from misscurve.operators import measures as M
 from misscurve.operators import sampling as P
 from misscurve.operators import solver as V
 from misscurve.sources import traces as TR
@@ -110,3 +112,85 @@ def test_registry_has_sql_for_known_queries():
     from misscurve import registry
 
     assert set(registry.oracle_sql()) <= set(registry.queries())
+
+
+def test_dominance_plan_does_not_grow_with_the_clock(spark):
+    def joins(n):
+        plan = X.stack_depths(made(spark, [t % 7 for t in range(n)]))._jdf.queryExecution().optimizedPlan().toString()
+        return plan.count("Join ")
+
+    assert joins(20) == joins(3000) <= 3
+
+
+def test_two_levels_equal_one(spark):
+    hist = H.histogram_of(made(spark, [(t * t + t // 5) % 41 for t in range(900)]))
+    key = lambda df: sorted(map(tuple, df.select("t_from", "t_to", "survivors", "area_n").collect()))
+    assert key(V.tail_probability(hist)) == key(V.tail_probability(hist, width=16))
+    left = spark.createDataFrame([("x", k) for k in range(0, 200, 3)], "program string, q long")
+    right = spark.createDataFrame([("x", k, k * 2) for k in (5, 6, 40, 41, 170)], "program string, r long, v long")
+    rows = lambda width: sorted(map(tuple, W.asof(left, right, "q", "r", ["v"], ["program"], width).collect()))
+    assert rows(None) == rows(10)
+
+
+def test_no_window_without_keys_or_ranges_in_the_two_level_tail(spark):
+    import re
+
+    hist = H.histogram_of(made(spark, [t % 9 for t in range(50)]))
+    plan = V.tail_probability(hist, width=16)._jdf.queryExecution().optimizedPlan().toString()
+    specs = re.findall(r"windowspecdefinition\(([^)]*)", plan)
+    assert specs and all("_range" in s or "block" in s for s in specs)
+
+
+def test_sketched_ladder_is_near_the_exact_one(spark):
+    trace = made(spark, [(t * t + t // 3) % 211 for t in range(2000)])
+    rows = B.batches(trace, 50)
+    exact = {(r.start, r.batch): r.value for r in B.ladder_values(rows).collect()}
+    sketch = {(r.start, r.batch): r.value for r in B.ladder_values(rows, "hll").collect()}
+    assert exact.keys() == sketch.keys()
+    assert max(abs(sketch[k] - v) / v for k, v in exact.items()) < 0.05
+    values = B.prune(B.ladder_values(rows, "hll"), 0.1)
+    assert values.where("start = 0").count() == 40  # the oldest counter stays
+
+
+def test_speed_by_position_is_the_mean_of_descents(spark):
+    trace = made(spark, [(t * 5 + t // 4) % 13 for t in range(300)])
+    want = {}
+    for u in (50, 60):
+        for r in X.descent(trace, u, 5).collect():
+            if r.position < 5:
+                want.setdefault(r.position, {}).setdefault(u, 0)
+                want[r.position][u] += 1
+    got = {r.position: r.mean_steps for r in X.speed_by_position(trace, 5, [50, 60]).collect()}
+    assert got == {p: sum(x.values()) / len(x) for p, x in want.items()}
+
+
+def test_scaled_down_fifo_on_all_blocks_is_fifo(spark):
+    blocks = [(t * t + t // 7) % 29 for t in range(400)]
+    cache, line, misses = set(), [], 0
+    for b in blocks:
+        if b not in cache:
+            misses += 1
+            cache.add(b)
+            line.append(b)
+            if len(line) > 10:
+                cache.discard(line.pop(0))
+    assert [r.miss_ratio for r in B.mini_sim(made(spark, blocks), 1.0, [10], "fifo").collect()] == [misses / 400]
+
+
+def test_means_and_gain(spark):
+    maes = spark.createDataFrame([("a", 0.2), ("b", 0.4)], "program string, mae double")
+    sizes = spark.createDataFrame([("a", 1), ("b", 3)], "program string, m long")
+    assert M.arithmetic_mean(maes).first()[0] == 0.30000000000000004 and abs(M.weighted_mean(maes, sizes).first()[0] - 0.35) < 1e-12
+    errors = lambda x: spark.createDataFrame([("a", 1, x)], "program string, c long, abs_err double")
+    assert abs(M.accuracy_gain(errors(0.1), errors(0.4)).first()[0] - 0.75) < 1e-12
+
+
+def test_best_group_is_the_best_of_all(spark):
+    hists = [H.histogram_of(made(spark, [(t * k + t // 3) % m for t in range(200)], p)) for p, k, m in (("p", 1, 40), ("q", 3, 11), ("r", 7, 23))]
+    every = hists[0].unionByName(hists[1]).unionByName(hists[2])
+    got = {r.members: r.miss_ratio for r in S.best_groups(every, ["p", "q", "r"], 20, 2).collect()}
+    for pair in ("p+q", "p+r", "q+r"):
+        a, b = pair.split("+")
+        sizes = spark.createDataFrame([(S.GROUP, 20)], "program string, c long")
+        want = S.group_curve(S.compose(every.where(F.col("program").isin(a, b)), {a: 1, b: 1}), sizes).first().miss_ratio
+        assert abs(got[pair] - want) < 1e-9
