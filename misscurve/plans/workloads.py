@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import functions as F
 
 from misscurve.functions.windows import assign_clock
@@ -17,6 +19,7 @@ from misscurve.plans.measures import own_sizes
 from misscurve.plans.methods import EQUAL, RATES, _group, four, group_sizes, hists4, longs, rounded, sized
 from misscurve.registry import query
 from misscurve.sources import traces as TR
+from misscurve.sources.store import shared_folder
 
 
 
@@ -34,11 +37,18 @@ def chosen(spark, d, names):
     return TR.all_of([traces[k] for k in names])
 
 
+def kept(df):
+    """The rows, written to the shared folder and read again, for steps that many later ones start from."""
+    path = f"{shared_folder(df.sparkSession)}/step-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.parquet(path)
+
+
 def compared(curves, exact):
     """(program, method, c, abs_err) of the curves by method, all against one exact curve."""
     every = None
     for method, curve in curves.items():
-        part = curve.select("program", F.lit(method).alias("method"), "c", "miss_ratio")
+        part = kept(curve.select("program", F.lit(method).alias("method"), "c", "miss_ratio"))
         every = part if every is None else every.unionByName(part)
     right = exact.select("program", "c", F.col("miss_ratio").alias("_exact"))
     return every.join(right, ["program", "c"]).select("program", "method", "c", F.abs(F.col("miss_ratio") - F.col("_exact")).alias("abs_err"))
@@ -59,9 +69,9 @@ def wl_storage_model(spark, d):
 def wl_storage_table(spark, d):
     """Working set, length and mean error of each method for each trace, over the whole trace and all its sizes: full model, random and reservoir
     samples, ladders of sketches with high and low settings, forward reuse."""
-    traces = chosen(spark, d, ("T1", "T3", "T5"))
-    sizes = own_sizes(traces)
-    exact = X.exact_curve(X.stack_depths(traces), sizes)
+    traces = kept(chosen(spark, d, ("T1", "T3", "T5")))
+    sizes = kept(own_sizes(traces))
+    exact = kept(X.exact_curve(X.stack_depths(traces), sizes))
     lengths = {r.program: (r.m, r.n) for r in X.working_set_size(traces).collect()}
     longest = max(n for _, n in lengths.values())
     curves = {
@@ -108,9 +118,10 @@ def wl_cdf(spark, d):
     """Word traces by language: errors of the full model, two sampling rates and the forward baseline; share of errors under a level."""
     words = TR.table(spark, d, "documents").where("text is not null").select("lang", "doc_id", F.posexplode(F.split("text", " ")).alias("pos", "word"))
     traces = assign_clock(words, ["doc_id", "pos"], F.col("doc_id"), ["lang"]).select(F.coalesce("lang", F.lit("none")).alias("program"), "t", F.xxhash64("word").alias("block"))
-    sizes = own_sizes(traces)
+    traces = kept(traces)
+    sizes = kept(own_sizes(traces))
     longest = X.working_set_size(traces).agg(F.max("n")).first()[0] or 0
-    exact = X.exact_curve(X.stack_depths(traces), sizes)
+    exact = kept(X.exact_curve(X.stack_depths(traces), sizes))
     curves = {
         "full": V.miss_curve(H.histogram_of(traces), sizes),
         "rate_0.1": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.1, n=longest)), sizes),
@@ -206,9 +217,10 @@ def wl_addr_bias(spark, d):
     """Address against random sampling on the skewed word trace and on the even order trace."""
     out = None
     for trace in (TR.word_trace(spark, d), TR.orders(spark, d)):
+        trace = kept(trace)
         n = trace.count()
-        sizes = own_sizes(trace)
-        exact = X.exact_curve(X.stack_depths(trace), sizes)
+        sizes = kept(own_sizes(trace))
+        exact = kept(X.exact_curve(X.stack_depths(trace), sizes))
         samples = {"address": P.sample_addresses(trace, 0.1), "random": P.sample_random(trace, 0.1, n=n)}
         part = compared({k: V.miss_curve(P.sample_histogram(s), sizes) for k, s in samples.items()}, exact).groupBy("program", "method").agg(F.avg("abs_err").alias("mae"))
         out = part if out is None else out.unionByName(part)
