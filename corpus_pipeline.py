@@ -21,7 +21,7 @@ STAGES = [
     ("byte-level bpe", bpe.stage),
 ]
 
-# The first stage is a trained model, so that SQL cannot express the rows; the tests hold each stage against brute force.
+# The first stage is a trained model, so that SQL cannot express the rows; tests/llm runs all stages and holds their operators against brute force.
 ORACLE_SQL = None
 
 
