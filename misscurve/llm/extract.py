@@ -5,7 +5,7 @@ around them. Script, style, head, comments and other markup never become text. E
 tag, class, id and role words of its ancestors, its own tag, its length, share of linked text, ending, digits, and place
 in the page; neighbours interact by label and by whether they share their container. The field
 is trained by its likelihood on labelled pages: at most PAGES pages of the table that mark their article themselves
-(article or main elements), and pages made from templates of many layouts, also without such marks. Viterbi
+(article or main elements) and have at most MOST_BLOCKS blocks, and pages made from templates of many layouts, also without such marks. Viterbi
 decodes the labels; blocks labelled as content are joined.
 
 Defined cases: null and empty html give an empty text; html without tags is one block; unclosed and unmatched tags
@@ -18,6 +18,9 @@ from __future__ import annotations
 import html as entities
 import random
 import re
+from collections import Counter
+from collections.abc import Iterator
+from functools import lru_cache
 from typing import NamedTuple
 from zlib import crc32
 
@@ -50,17 +53,38 @@ _ATTR = re.compile(r"(?:class|id|role|itemprop)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|
 _NAME = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 
 
+class Path:
+    """The open elements around a block, innermost first: its own entry (tag and name words) and the path around it.
+
+    A page makes one object for each distinct path, so that a page of any depth holds no more entries than it has tags.
+    """
+
+    __slots__ = ("entry", "ids", "up")
+
+    def __init__(self, up: Path | None, entry: str) -> None:
+        self.up, self.entry = up, entry
+        self.ids: frozenset[int] | None = None
+
+    def entries(self) -> Iterator[str]:
+        at = self
+        while at.up is not None:
+            yield at.entry
+            at = at.up
+
+
 class Block(NamedTuple):
     text: str
-    path: tuple[str, ...]  # one entry for each open element: its tag and name words
+    path: Path
     linked: int  # code points inside links
 
 
 def blocks_of(page: str | None) -> list[Block]:
     out: list[Block] = []
     stack: list[str] = []  # tags
-    path: tuple[str, ...] = ()
-    paths: list[tuple[str, ...]] = []
+    opened: Counter[str] = Counter()
+    path = Path(None, "")
+    paths: list[Path] = []
+    made: dict[tuple[Path, str], Path] = {}
     parts: list[str] = []
     linked, links = 0, 0
 
@@ -84,10 +108,14 @@ def blocks_of(page: str | None) -> list[Block]:
     def pop(k: int) -> None:
         nonlocal path, links
         links -= stack[k:].count("a")
+        opened.subtract(stack[k:])
         del stack[k:]
         path = paths[k]
         del paths[k:]
 
+    def last(name: str) -> int:
+        return next(k for k in range(len(stack) - 1, -1, -1) if stack[k] == name)
+
     at, page = 0, page or ""
     for m in _MARK.finditer(page):
         add(page[at : m.start()])
@@ -104,11 +132,11 @@ def blocks_of(page: str | None) -> list[Block]:
         if name in BLOCK:
             close()
         if end:
-            if name in stack:
-                pop(len(stack) - 1 - stack[::-1].index(name))
+            if opened[name] > 0:
+                pop(last(name))
             continue
-        if name in BLOCK and "p" in stack and name not in ("label", "button", "option", "select"):
-            pop(len(stack) - 1 - stack[::-1].index("p"))
+        if name in BLOCK and opened["p"] > 0 and name not in ("label", "button", "option", "select"):
+            pop(last("p"))
         if name in ENDS_ITSELF:
             for k in range(len(stack) - 1, -1, -1):
                 if stack[k] in ENDS_ITSELF[name]:
@@ -123,37 +151,48 @@ def blocks_of(page: str | None) -> list[Block]:
             words += [w.lower() for w in _NAME.findall(a[1] or a[2] or a[3] or "")]
         paths.append(path)
         stack.append(name)
-        path = (*path, " ".join(words))
+        opened[name] += 1
+        entry = path, " ".join(words)
+        path = made.get(entry) or made.setdefault(entry, Path(*entry))
         links += name == "a"
     add(page[at:])
     close()
     return out
 
 
+@lru_cache(1 << 16)
 def _id(feature: str) -> int:
     return crc32(feature.encode("utf-8", "surrogatepass")) % DIMS
 
 
+def path_ids(path: Path) -> frozenset[int]:
+    """Feature numbers of the elements of a path, kept at the path; one that adds nothing shares those of the path around it."""
+    missing = []
+    while path.up is not None and path.ids is None:
+        missing.append(path)
+        path = path.up
+    if path.ids is None:
+        path.ids = frozenset([_id("bias")])
+    ids = path.ids
+    for at in reversed(missing):
+        tag, *words = at.entry.split()
+        new = {_id(x) for x in (f"in:{tag}", *(f"name:{w}" for w in words))}
+        ids = at.ids = ids if new <= ids else ids | new
+    return ids
+
+
 class Features:
-    """Feature numbers of blocks; those of a path are kept, as a page has few paths."""
+    """Feature numbers of blocks; the last path's are kept, as neighbours often share it."""
 
     def __init__(self) -> None:
-        self.kept: dict[tuple[str, ...], list[int]] = {}
-
-    def of_path(self, path: tuple[str, ...]) -> list[int]:
-        found = self.kept.get(path)
-        if found is None:
-            if len(self.kept) > 20_000:
-                self.kept.clear()
-            names = {"bias"}
-            for entry in path:
-                tag, *words = entry.split()
-                names.add(f"in:{tag}")
-                names.update(f"name:{w}" for w in words)
-            if path:
-                names.add(f"own:{path[-1].split()[0]}")
-            found = self.kept[path] = sorted({_id(x) for x in names})
-        return found
+        self.path: Path | None = None
+        self.found: list[int] = []
+
+    def of_path(self, path: Path) -> list[int]:
+        if path is not self.path:
+            own = {_id(f"own:{path.entry.split()[0]}")} if path.up is not None else set()
+            self.path, self.found = path, sorted(path_ids(path) | own)
+        return self.found
 
     def of_block(self, b: Block, k: int, n: int) -> list[int]:
         words = b.text.count(" ") + 1
@@ -168,7 +207,7 @@ class Features:
 
 def joined(blocks: list[Block]) -> list[int]:
     """1 for blocks that share the container with the block before them."""
-    return [0] + [int(a.path[:-1] == b.path[:-1]) for a, b in zip(blocks, blocks[1:], strict=False)]
+    return [0] + [int((a.path.up or a.path) is (b.path.up or b.path)) for a, b in zip(blocks, blocks[1:], strict=False)]
 
 
 def viterbi(scores: np.ndarray, same: list[int], steps: np.ndarray) -> list[int]:
@@ -250,7 +289,7 @@ def own_marks(blocks: list[Block]) -> list[int] | None:
     """Labels of a page that marks its article by an article or main element; None for others."""
     labels, marked = [], False
     for b in blocks:
-        entries = [e.split() for e in b.path]
+        entries = [e.split() for e in b.path.entries()]
         inside = any(e[0] in ("article", "main") for e in entries)
         marked |= inside
         bad = any(e[0] in _NOT_TEXT or _NOT_NAMES.intersection(e[1:]) for e in entries)

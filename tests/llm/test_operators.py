@@ -211,6 +211,19 @@ def test_quality_counts(docs):
     assert out[11].n_repeat_words == 300
 
 
+def test_quality_fences_follow_the_group(spark):
+    """A tenth of repeated words fails in a source whose documents have none, and passes in one where they are usual."""
+    import random
+
+    draw = random.Random(3)
+    plain = lambda n: " ".join("".join(draw.choices("abcdefghij", k=5)) for _ in range(n))
+    some = lambda: plain(80) + " one two three four five " + plain(10) + " one two three four five"
+    rows = [(k, "en", "clean", plain(100)) for k in range(60)] + [(k, "en", "lists", some() if k % 2 else plain(100)) for k in range(100, 160)] + [(200, "en", "clean", some()), (201, "en", "lists", some())]
+    out = {r.doc_id: r for r in quality.judge(spark.createDataFrame(rows, "doc_id long, lang string, source string, text string")).collect()}
+    assert out[200].failed == ["repeats"] and not out[200].base_failed and not out[200].kept
+    assert out[201].kept and out[0].kept
+
+
 def test_imatch_edits(spark, docs, rows):
     unique = [r for r in rows[:13]]
     got = {r.doc_id: r for r in imatch.edit_likeness(spark.createDataFrame(unique, SCHEMA)).collect()}
@@ -261,6 +274,22 @@ def test_block_features_read_the_whole_text():
     assert extract._id("digits:3") in features("word " * 40 + "7" * 2000)
 
 
+def test_deep_pages_need_memory_in_proportion():
+    """30,000 unclosed elements, each with text behind a paragraph, and as many that end at once."""
+    import tracemalloc
+
+    deep = lambda n: "".join(f"<b class=x{k % 7}><p>word" for k in range(n))
+    model = np.zeros(extract.DIMS), np.zeros((2, 2, 2))
+    peaks = []
+    for n in (2_000, 20_000):
+        tracemalloc.start()
+        assert extract.main_text(deep(n), *model, extract.Features())[2] == n
+        peaks.append(tracemalloc.get_traced_memory()[1])
+        tracemalloc.stop()
+    assert peaks[1] < 15 * peaks[0]
+    assert [b.text for b in extract.blocks_of("<div>" * 30_000 + "a" + "</div>" * 30_000 + "b")] == ["a", "b"]
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], SCHEMA)
     public = pytest.importorskip("misscurve._tokenizer_assets")
