@@ -19,8 +19,9 @@ from misscurve.llm import common as C
 
 LEAST = 50
 SPREAD = 3
-#: measure -> (slack in thousandths, whether values below the lower fence fail too)
-RULES = {"mean_chars": (3000, True), "symbols": (100, False), "upper": (150, False), "dup_lines": (400, False), "repeats": (200, False)}
+#: measure -> (slack in thousandths, whether values below the lower fence fail too); the slack keeps groups whose documents hardly
+#: differ from failing on trifles, and is small against the base rule (200 thousandths of repeated words)
+RULES = {"mean_chars": (3000, True), "symbols": (100, False), "upper": (150, False), "dup_lines": (100, False), "repeats": (50, False)}
 BASE = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 
