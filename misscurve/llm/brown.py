@@ -2,8 +2,10 @@
 
 Training words are counted over the whole training part. The TOP most frequent words get CLASSES classes by
 exchange clustering: each word in turn moves to the class that raises the class-bigram likelihood most, until no
-round brings much. Every other word, known or not, has a class by its shape (its length, and whether it holds signs or
-bytes above 127). The score of a text is the sum over its tokens
+round brings much. Then all other words of the LOOKUP most frequent that occur FEWEST times or more make one exchange step side by
+side: the classes of their neighbours are counted over the whole training part, and each moves to the class of the highest gain.
+Rarer words, known or not, have a class by their shape (length, and whether they hold signs or
+bytes above 127). Transitions are counted anew with all these classes. The score of a text is the sum over its tokens
 of log10 p(class | previous class) + log10 p(word | class): transitions are interpolated with the class frequency by
 the counts of the previous class (Witten-Bell), emissions are count + 0.1 over the class's mass. A document starts and ends at `end`.
 
@@ -29,6 +31,7 @@ from misscurve.session import ship
 
 TOP = 2000
 LOOKUP = 200_000
+FEWEST = 2  # words seen once stay with their shapes, which stand for unknown words
 CLASSES = 60
 LENGTHS = 12
 SHAPES = LENGTHS * 3
@@ -120,6 +123,87 @@ def bigrams(train: DataFrame, shared) -> DataFrame:
     return train.select("text").mapInArrow(run, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n"))
 
 
+def classes_of(c: Chunk, codes: np.ndarray, cls: np.ndarray, classes: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(class, place in `codes`, whether it is there) of each word; cls holds the classes of `codes`."""
+    if not len(codes):
+        return classes + 1 + c.shape, np.zeros(len(c.code), np.int64), np.zeros(len(c.code), bool)
+    at = np.minimum(np.searchsorted(codes, c.code), len(codes) - 1)
+    there = codes[at] == c.code
+    return np.where(there, cls[at], classes + 1 + c.shape), at, there
+
+
+def neighbours(train: DataFrame, shared, place: bool) -> DataFrame:
+    """(word, slot, n): with `place`, how often each word to be placed has each class before it (slot = class) and after it (slot =
+    class + number of classes) and follows itself (the last slot); without, word and slot are the classes of all neighbouring tokens."""
+
+    def run(batches):
+        codes, cls, number, classes = shared.value
+        k = classes + 1 + SHAPES
+        slots = 2 * k + 1
+        total: dict[int, np.ndarray] = {}
+
+        def out(x):
+            return pa.RecordBatch.from_arrays([pa.array(x[0] // slots), pa.array(x[0] % slots), pa.array(x[1])], names=["word", "slot", "n"])
+
+        for batch in batches:
+            for a, b, data, offsets in C.chunks(batch.column(0)):
+                c = tokens(data, offsets)
+                own, at, there = classes_of(c, codes, cls, classes)
+                left, right = with_ends(own, c.row, b - a, classes)
+                if place:
+                    which = np.where(there, number[at], -1) if len(codes) else np.full(len(own), -1)
+                    word_left, word_right = with_ends(which, c.row, b - a, -1)
+                    own = word_left == word_right
+                    x, y, z = (word_right >= 0) & ~own, (word_left >= 0) & ~own, (word_right >= 0) & own
+                    keys = np.concatenate([word_right[x] * slots + left[x], word_left[y] * slots + k + right[y], word_right[z] * slots + 2 * k])
+                else:
+                    keys = left * slots + right
+                total[len(total)] = np.stack(np.unique(keys, return_counts=True))
+                if len(total) > 16:
+                    total = {0: _add(total)}
+                    if total[0].shape[1] > 2_000_000:  # a task's memory is bounded; the aggregate adds these rows up
+                        yield out(total.pop(0))
+        if total:
+            yield out(_add(total))
+
+    ship(train.sparkSession)
+    rows = train.select("text").mapInArrow(run, "word long, slot long, n long")
+    return rows.repartition("word").groupBy("word", "slot").agg(F.sum("n").alias("n"))
+
+
+def placed(counts: DataFrame, shared) -> DataFrame:
+    """(word, cls): the class of the highest gain in class-bigram likelihood for each word of neighbours(place=True).
+
+    Each word is taken out of its shape's class and moved alone, with all others where the clustering left them.
+    """
+
+    def run(batches):
+        table, shape, classes = shared.value
+        f = lambda x: x * np.log(np.maximum(x, 1))
+        k = len(table)
+        one = np.arange(classes)
+        d, left, right = table[one, one], table.sum(axis=1)[:classes], table.sum(axis=0)[:classes]
+        base = f(table[:classes]).sum(axis=1) + f(table[:, :classes]).sum(axis=0) - f(d) - f(left) - f(right)
+        for batch in batches:
+            found = []
+            for word, slots, n in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2), strict=True):
+                seen = np.zeros(2 * k + 1)
+                seen[slots.values.to_numpy()] = n.values.to_numpy()
+                fro, to, own = seen[:k], seen[k : 2 * k], seen[2 * k]
+                rows, cols, s = table[:classes].copy(), table[:, :classes].T.copy(), classes + 1 + shape[word]
+                before = base - f(rows[:, s]) - f(cols[:, s])
+                rows[:, s] -= fro[:classes]
+                cols[:, s] -= to[:classes]
+                before += f(rows[:, s]) + f(cols[:, s])
+                gain = f(rows + to).sum(axis=1) + f(cols + fro).sum(axis=1) - f(d + to[:classes]) - f(d + fro[:classes]) + f(d + to[:classes] + fro[:classes] + own)
+                found.append(int((gain - f(left + to.sum() + own) - f(right + fro.sum() + own) - before).argmax()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.int64())], names=["word", "cls"])
+
+    # at most two lists of one entry for each class
+    lists = counts.groupBy("word").agg(F.sort_array(F.collect_list(F.struct("slot", "n"))).alias("x"))
+    return lists.select("word", F.col("x.slot").alias("slots"), F.col("x.n").alias("times")).mapInArrow(run, "word long, cls long")
+
+
 def _add(parts: dict[int, np.ndarray]) -> np.ndarray:
     keys, n = np.concatenate(list(parts.values()), axis=1)
     unique, inverse = np.unique(keys, return_inverse=True)
@@ -131,15 +215,15 @@ def units_of(c: Chunk, codes: np.ndarray, order: np.ndarray) -> tuple[np.ndarray
     return np.where(number > 0, number, 1 + len(order) + c.shape), c.row
 
 
-def with_ends(u: np.ndarray, row: np.ndarray, rows: int) -> tuple[np.ndarray, np.ndarray]:
+def with_ends(u: np.ndarray, row: np.ndarray, rows: int, end: int = END) -> tuple[np.ndarray, np.ndarray]:
     """Left and right units of all bigrams; each row is framed by `end`."""
     many = np.bincount(row, minlength=rows)
     last = np.cumsum(many + 1) - 1
-    right = np.full(len(u) + rows, END, np.int64)
+    right = np.full(len(u) + rows, end, np.int64)
     inner = np.ones(len(right), bool)
     inner[last] = False
     right[inner] = u
-    left = np.append(END, right[:-1])
+    left = np.append(end, right[:-1])
     return left, right
 
 
@@ -166,7 +250,7 @@ def exchange(pairs: np.ndarray, n: np.ndarray, words: int, fixed: np.ndarray, cl
             table[a, :] -= to
             table[:, a] -= fro
             table[a, a] -= own
-            sums_l, sums_r = table.sum(axis=1), table.sum(axis=0)
+            sums_l, sums_r = table.sum(axis=1) + fro, table.sum(axis=0) + to  # what the classes count without w
             rows, cols = table[:classes, :], table[:, :classes].T
             gain = (f(rows + to) - f(rows)).sum(axis=1) + (f(cols + fro) - f(cols)).sum(axis=1)
             k = np.arange(classes)
@@ -187,12 +271,11 @@ def exchange(pairs: np.ndarray, n: np.ndarray, words: int, fixed: np.ndarray, cl
 
 
 class Model(NamedTuple):
-    codes: np.ndarray  # sorted codes of the frequent words
-    order: np.ndarray  # their numbers less 1
-    seen_codes: np.ndarray  # sorted codes of the words whose counts are at hand
-    seen_logs: np.ndarray  # log10(count + ALPHA) of these
-    end_log: float  # the same for the end token
-    cls: np.ndarray  # class of each unit
+    codes: np.ndarray  # sorted codes of the words whose counts are at hand
+    logs: np.ndarray  # log10(count + ALPHA) of these
+    cls: np.ndarray  # and their classes
+    end_log: float  # log10(count + ALPHA) of the end token
+    classes: int  # of clustered words; the next is that of `end`, then the shapes
     log_step: np.ndarray  # log10 p(class | previous class)
     log_class: np.ndarray  # log10 of the emission's denominator, by class
     n: int
@@ -204,7 +287,7 @@ def _arrays(df: DataFrame) -> dict[str, np.ndarray]:
     return {c: table.column(c).to_numpy() for c in table.column_names}
 
 
-def fit(train: DataFrame, counts: DataFrame, top: int = TOP, classes: int = CLASSES, lookup: int = LOOKUP) -> Model:
+def fit(train: DataFrame, counts: DataFrame, top: int = TOP, classes: int = CLASSES, lookup: int = LOOKUP, fewest: int = FEWEST) -> Model:
     spark = train.sparkSession
     docs, totals = train.count(), counts.groupBy("shape").agg(F.sum("n").alias("n"), F.count("*").alias("v")).collect()
     least, held = 1, 0
@@ -214,35 +297,43 @@ def fit(train: DataFrame, counts: DataFrame, top: int = TOP, classes: int = CLAS
             least = x.n + 1
             break
     seen = _arrays(counts.where(F.col("n") >= least))
-    codes = seen["code"].astype(np.int64).view(np.uint64)
-    rank = np.lexsort((codes, -seen["n"]))[:top]
-    first_codes, first_n, first_shape = codes[rank], seen["n"][rank], seen["shape"][rank]
-    sort = np.argsort(first_codes, kind="stable")
-    known = (first_codes[sort], sort.astype(np.int64))
-    rows = _arrays(bigrams(train, spark.sparkContext.broadcast(known)))
+    order = np.argsort(seen["code"].astype(np.int64).view(np.uint64), kind="stable")
+    codes, seen_n, seen_shape = seen["code"].astype(np.int64).view(np.uint64)[order], seen["n"][order], seen["shape"][order]
+    rank = np.lexsort((codes, -seen_n))[:top]
+    sort = np.argsort(codes[rank], kind="stable")
+    rows = _arrays(bigrams(train, spark.sparkContext.broadcast((codes[rank][sort], sort.astype(np.int64)))))
     pairs, n = rows["pair"].astype(np.int64), rows["n"].astype(float)
-    m = len(first_codes)
+    m = len(rank)
     units = 1 + m + SHAPES
     fixed = np.concatenate([[classes], np.arange(m) % classes, classes + 1 + np.arange(SHAPES)]).astype(np.int64)
-    cls = exchange(pairs, n, m, fixed, classes) if len(pairs) else fixed
-    count, members = np.zeros(units), np.zeros(units)
-    count[END], members[END] = docs, 1
-    count[1 : m + 1], members[1 : m + 1] = first_n, 1
-    for x in totals:
-        count[1 + m + x.shape] += x.n
-        members[1 + m + x.shape] += x.v
-    np.subtract.at(count, 1 + m + first_shape, first_n)
-    np.subtract.at(members, 1 + m + first_shape, 1)
+    unit_cls = exchange(pairs, n, m, fixed, classes) if len(pairs) else fixed
     k = classes + 1 + SHAPES
-    mass, size = np.bincount(cls, weights=count, minlength=k), np.bincount(cls, weights=members, minlength=k)
     table = np.zeros((k, k))
-    np.add.at(table, (cls[pairs // units], cls[pairs % units]), n)
+    np.add.at(table, (unit_cls[pairs // units], unit_cls[pairs % units]), n)
+    cls = classes + 1 + seen_shape
+    cls[rank] = unit_cls[1 : m + 1]
+    later = seen_n >= fewest
+    later[rank] = False
+    if later.any():
+        number = np.where(later, np.cumsum(later) - 1, -1)
+        near = neighbours(train, spark.sparkContext.broadcast((codes, cls, number, classes)), True)
+        found = _arrays(placed(near, spark.sparkContext.broadcast((table, seen_shape[later], classes))))
+        cls[np.flatnonzero(later)[found["word"]]] = found["cls"]
+        rows = _arrays(neighbours(train, spark.sparkContext.broadcast((codes, cls, number, classes)), False))
+        table = np.zeros((k, k))
+        table[rows["word"], rows["slot"]] = rows["n"]
+    mass, size = np.bincount(cls, weights=seen_n, minlength=k), np.bincount(cls, minlength=k).astype(float)
+    mass[classes] += docs
+    size[classes] += 1
+    for x in totals:  # words whose counts are not at hand
+        mine = seen_shape == x.shape
+        mass[classes + 1 + x.shape] += x.n - seen_n[mine].sum()
+        size[classes + 1 + x.shape] += x.v - mine.sum()
     share = (mass + 0.5) / (mass + 0.5).sum()
     kinds, total = (table > 0).sum(axis=1, keepdims=True), table.sum(axis=1, keepdims=True)
     step = (table + (kinds + 1) * share) / (total + kinds + 1)
     denominator = mass + ALPHA * (size + (np.arange(k) > classes))  # classes of shapes keep room for an unknown word
-    order = np.argsort(codes, kind="stable")
-    return Model(*known, codes[order], np.log10(seen["n"][order] + ALPHA), float(np.log10(docs + ALPHA)), cls, np.log10(step), np.log10(np.maximum(denominator, ALPHA)), int(sum(x.n for x in totals)) + docs, int(sum(x.v for x in totals)) + (docs > 0))
+    return Model(codes, np.log10(seen_n + ALPHA), cls, float(np.log10(docs + ALPHA)), classes, np.log10(step), np.log10(np.maximum(denominator, ALPHA)), int(sum(x.n for x in totals)) + docs, int(sum(x.v for x in totals)) + (docs > 0))
 
 
 def score(docs: DataFrame, counts: DataFrame, model: Model) -> DataFrame:
@@ -259,18 +350,14 @@ def score(docs: DataFrame, counts: DataFrame, model: Model) -> DataFrame:
         for batch in batches:
             for a, b, data, offsets in C.chunks(batch.column(2)):
                 c = tokens(data, offsets)
-                u, row = units_of(c, m.codes, m.order)
+                row = c.row
+                own, at, at_hand = classes_of(c, m.codes, m.cls, m.classes)
                 rows = b - a
-                left, right = with_ends(u, row, rows)
+                left, right = with_ends(own, row, rows, m.classes)
                 many = np.bincount(row, minlength=rows)
                 owner = np.repeat(np.arange(rows), many + 1)
-                steps = np.bincount(owner, weights=m.log_step[m.cls[left], m.cls[right]] - m.log_class[m.cls[right]], minlength=rows)
-                if len(m.seen_codes):
-                    at = np.minimum(np.searchsorted(m.seen_codes, c.code), len(m.seen_codes) - 1)
-                    at_hand = m.seen_codes[at] == c.code
-                else:
-                    at, at_hand = np.zeros(len(c.code), np.int64), np.zeros(len(c.code), bool)
-                logs = np.bincount(row[at_hand], weights=m.seen_logs[at[at_hand]] if len(m.seen_codes) else None, minlength=rows) + m.end_log
+                steps = np.bincount(owner, weights=m.log_step[left, right] - m.log_class[right], minlength=rows)
+                logs = np.bincount(row[at_hand], weights=m.logs[at[at_hand]] if len(m.codes) else None, minlength=rows) + m.end_log
                 known = np.bincount(row[at_hand], minlength=rows) + end_known
                 # one row for each distinct other word of a document
                 who, code = row[~at_hand], c.code[~at_hand]

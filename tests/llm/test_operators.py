@@ -196,6 +196,67 @@ def test_brown_base_score_and_repeats(docs, rows):
         assert r.n_tokens == len(w) and r.n_known == sum(x in count for x in w)
 
 
+def test_brown_score_equals_brute_force(spark):
+    """Classes, transitions, placed words and scores of a small table, all counted again word by word."""
+    import random
+
+    from misscurve.llm import common as C
+
+    draw = random.Random(5)
+    names = ["ab", "cde", "fg", "hij", "k", "lm", "nop", "q!", "rs", "tuv"]
+    rows = [(k, " ".join(draw.choices(names, weights=range(1, 11), k=draw.randint(0, 30)))) for k in range(60)]
+    docs = spark.createDataFrame([*rows, (90, None), (91, "unseen word ab")], "doc_id long, text string")
+    train = docs.where("doc_id < 60").select("text")
+    counts = C.cut(brown.word_counts(train))
+    classes, k = 3, 3 + 1 + brown.SHAPES
+    before, model = brown.fit(train, counts, top=4, classes=classes, fewest=1 << 60), brown.fit(train, counts, top=4, classes=classes, fewest=2)
+
+    def of(m, w):
+        if w is None:
+            return classes
+        c = brown.tokens(np.frombuffer(w, np.uint8), np.array([0, len(w)]))
+        at = np.flatnonzero(m.codes == c.code[0])
+        return int(m.cls[at[0]]) if len(at) else classes + 1 + int(c.shape[0])
+
+    tokens = [[None, *words(t), None] for _, t in rows]
+    count = Counter(w for t in tokens for w in t[1:])
+
+    def table(m):
+        return Counter((of(m, a), of(m, b)) for t in tokens for a, b in zip(t, t[1:], strict=False))
+
+    # a word that was not clustered goes where its neighbours' classes raise the class-bigram likelihood most
+    frequent = [w for w, _ in sorted(((w, n) for w, n in count.items() if w), key=lambda x: -x[1])[:4]]
+    flog = lambda x: x * math.log(x) if x else 0.0
+
+    def likelihood(cls):
+        pairs = Counter((cls(a), cls(b)) for t in tokens for a, b in zip(t, t[1:], strict=False))
+        left, right = Counter(), Counter()
+        for (a, b), n in pairs.items():
+            left[a] += n
+            right[b] += n
+        return sum(sign * flog(n) for sign, x in ((1, pairs), (-1, left), (-1, right)) for n in x.values())
+
+    for w in {x.encode() for x in names} - set(frequent):
+        assert of(before, w) > classes > of(model, w)
+        found = [likelihood(lambda x: c if x == w else of(before, x)) for c in range(classes)]  # noqa: B023
+        assert found[of(model, w)] >= max(found) - 1e-6
+    now = table(model)
+    kinds, total = Counter(a for a, _ in now), Counter()
+    for (a, _), n in now.items():
+        total[a] += n
+    mass, size = Counter(), Counter()
+    for w, n in count.items():
+        mass[of(model, w)] += n
+        size[of(model, w)] += 1
+    whole = sum(mass[c] + 0.5 for c in range(k))
+    step = lambda a, b: math.log10((now[a, b] + (kinds[a] + 1) * (mass[b] + 0.5) / whole) / (total[a] + kinds[a] + 1))
+    emit = lambda w: math.log10((count[w] + 0.1) / max(mass[of(model, w)] + 0.1 * (size[of(model, w)] + (of(model, w) > classes)), 0.1))
+    for r in brown.score(docs, counts, model).collect():
+        text = [None, *words(dict([*rows, (90, ""), (91, "unseen word ab")])[r.doc_id]), None]
+        want = sum(step(of(model, a), of(model, b)) + emit(b) for a, b in zip(text, text[1:], strict=False))
+        assert math.isclose(r.score, want, rel_tol=1e-9)
+
+
 def test_mixing_totals(docs):
     out = mixing.mix(docs).collect()
     assert len(out) == docs.count() and all(0 <= r.times <= 3 for r in out)
@@ -324,7 +385,7 @@ def test_toxicity_on_held_out_rows(spark):
 def test_model_score_beats_the_base_on_held_out_rows(spark):
     out = [r for r in brown.op5(spark, "/root/testdata/sf0.01").collect() if r.held_out]
     n = sum(r.n_tokens for r in out)
-    assert sum(r.score for r in out) / n > sum(r.base_score for r in out) / n
+    assert sum(r.score for r in out) / n > sum(r.base_score for r in out) / n + 0.25
     assert all(r.score <= 0 and math.isfinite(r.score) for r in out)
 
 
