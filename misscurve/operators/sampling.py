@@ -2,7 +2,8 @@
 
 Every sampler returns sampled accesses (keys, t, block, rt) with rt the forward reuse time, null where no later use is seen:
 that is the infinite bin of a sample. Draws are md5 of seed:index, the same for a retried task. A sampler
-that needs later uses reads only the accesses to sampled blocks through the shuffle.
+that needs later uses reads only the accesses to sampled blocks through the shuffle: a first pass over the samples marks their
+blocks in a bitmap of bounded size, a second filters the trace by it where it is read, and the exact join sees what is left.
 """
 
 from __future__ import annotations
@@ -12,11 +13,13 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from misscurve.functions.windows import below, checked_broadcast, draw
+from misscurve.functions.windows import BROADCAST_ROWS, below, draw
 from misscurve.operators.histogram import KEYS, reuse_histogram, reuse_times
 from misscurve.operators.solver import miss_curve
 
 CHUNK_POINTS = 64
+#: Bits of a piece of a bitmap (4 KB), bits a value gets, and most pieces (128 MB in all).
+PIECE, BITS_EACH, MOST_PIECES = 1 << 15, 16, 1 << 15
 
 
 def sample_addresses(trace: DataFrame, rate: float, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
@@ -37,11 +40,28 @@ def points(spark: SparkSession, n: int, rate: float, seed: int) -> DataFrame:
     return at.select((F.col("chunk") * length + F.col("inside")).cast("long").alias("t")).where(F.col("t") < n)
 
 
+def marked(rows: DataFrame, wanted: DataFrame, on: Sequence[str], most: int = BROADCAST_ROWS) -> DataFrame:
+    """The rows whose values of `on` stand in `wanted`; none of them moves unless a bitmap of the wanted values has its bit.
+
+    A few wanted rows are broadcast themselves. Of more, a bitmap of hashed values is: it has 16 bits a value up to 2**30 bits, whatever
+    the input, so that at most a sixteenth of the other rows pass it (more beyond 2**26 values). The join that follows is exact.
+    """
+    small = wanted.limit(most + 1).count() <= most
+    if small:
+        return rows.join(F.broadcast(wanted), [*on], "left_semi")
+    pieces = min(MOST_PIECES, 1 << (-(-wanted.count() * BITS_EACH // PIECE)).bit_length())
+    place = F.pmod(F.xxhash64(*on), F.lit(pieces * PIECE).cast("long"))
+    bits = wanted.select(place.alias("_at")).groupBy(F.floor(F.col("_at") / PIECE).alias("_piece")).agg(F.bitmap_construct_agg(F.col("_at") % PIECE).alias("_bits"))
+    held = rows.withColumn("_at", place).withColumn("_piece", F.floor(F.col("_at") / PIECE)).join(F.broadcast(bits), "_piece")
+    byte = F.conv(F.hex(F.substring("_bits", (F.floor(F.col("_at") % PIECE / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    kept = held.where(byte.bitwiseAND(F.call_function("shiftleft", F.lit(1), (F.col("_at") % 8).cast("int"))) != 0)
+    return kept.select(*rows.columns).join(wanted, [*on], "left_semi")
+
+
 def resolve(trace: DataFrame, sampled: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
     """Adds the forward reuse time to sampled accesses; only accesses to their blocks are shuffled."""
-    blocks = checked_broadcast(sampled.select(*keys, "block").distinct())
-    uses = reuse_times(trace.join(blocks, [*keys, "block"], "left_semi"), "forward", keys)
-    return uses.join(sampled.select(*keys, "t"), [*keys, "t"], "left_semi")
+    uses = reuse_times(marked(trace, sampled.select(*keys, "block").distinct(), [*keys, "block"]), "forward", keys)
+    return marked(uses, sampled.select(*keys, "t"), [*keys, "t"])
 
 
 def sample_fixed(trace: DataFrame, m: int, offset: int = 0, keys: Sequence[str] = KEYS) -> DataFrame:
@@ -52,15 +72,17 @@ def sample_random(trace: DataFrame, rate: float, seed: int = 1, keys: Sequence[s
     if mode == "coin":
         return resolve(trace, trace.where(draw(seed, F.col("t")) < below(rate)), keys)
     n = n if n is not None else trace.count()
-    return resolve(trace, trace.join(checked_broadcast(points(trace.sparkSession, n, rate, seed)), "t", "left_semi"), keys)
+    return resolve(trace, marked(trace, points(trace.sparkSession, n, rate, seed), ["t"]), keys)
 
 
 def sample_reservoir(trace: DataFrame, rate: float, k: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
-    """A uniform choice of k of the random samples: those of the k smallest hashed priorities.
+    """A uniform choice of k of each program's random samples: those of the k smallest hashed priorities.
 
-    It has the distribution of replacing entries one by one, and merges by taking the smallest again.
+    It has the distribution of replacing entries one by one, and merges by taking the smallest again; a task passes on
+    at most k rows of a program.
     """
-    return sample_random(trace, rate, seed, keys).orderBy(draw(seed + 1_000_003, F.col("t")), "t").limit(k)
+    order = Window.partitionBy(*keys).orderBy(draw(seed + 1_000_003, F.col("t")), "t")
+    return sample_random(trace, rate, seed, keys).withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= k).drop("_rank")
 
 
 def sample_histogram(samples: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
@@ -77,10 +99,23 @@ def first_use_histogram(trace: DataFrame, samples: DataFrame, keys: Sequence[str
 def sweep(trace: DataFrame, rates: Sequence[float], seeds: Sequence[int], sizes: Sequence[int], keys: Sequence[str] = KEYS) -> DataFrame:
     """(keys, rate, seed, c, misses, n, miss_ratio) for all rates and seeds in one plan; coin samples."""
     uses = reuse_times(trace, "forward", keys)
-    runs = uses.select(*keys, "t", "rt", F.explode(F.array(*[F.struct(F.lit(float(r)).alias("rate"), F.lit(below(r)).cast("long").alias("bound"), F.lit(int(s)).alias("seed")) for r in rates for s in seeds])).alias("x"))
-    kept = runs.select(*keys, "t", "rt", "x.*").where(draw(F.col("seed"), F.col("t")) < F.col("bound"))
+    runs = F.array(*[F.struct(F.lit(float(r)).alias("rate"), F.lit(below(r)).cast("long").alias("bound"), F.lit(int(s)).alias("seed")) for r in rates for s in seeds])
+    hit = F.filter(runs, lambda x: draw(x["seed"], F.col("t")) < x["bound"])  # an access makes rows only for the runs that sample it
     group = [*keys, "rate", "seed"]
-    return miss_curve(reuse_histogram(kept, group), sizes, group)
+    return miss_curve(reuse_histogram(uses.select(*keys, "t", "rt", F.explode(hit).alias("x")).select(*keys, "t", "rt", "x.*"), group), sizes, group)
+
+
+def sweep_reservoirs(trace: DataFrame, rate: float, ks: Sequence[int], seeds: Sequence[int], sizes: Sequence[int], keys: Sequence[str] = KEYS) -> DataFrame:
+    """(keys, k, seed, c, misses, n, miss_ratio) for all reservoir sizes and seeds: coin samples ranked once by priority, so that
+    a reservoir is a prefix of each larger one."""
+    picks = F.array(*[F.lit(int(s)) for s in seeds])
+    hit = F.filter(picks, lambda s: draw(s, F.col("t")) < below(rate))
+    uses = reuse_times(trace, "forward", keys).select(*keys, "t", "rt", F.explode(hit).alias("seed"))
+    order = Window.partitionBy(*keys, "seed").orderBy(draw(F.col("seed") + 1_000_003, F.col("t")), "t")
+    ranked = uses.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= max(ks))
+    group = [*keys, "k", "seed"]
+    held = ranked.withColumn("k", F.explode(F.filter(F.array(*[F.lit(int(k)) for k in ks]), lambda k: k >= F.col("_rank"))))
+    return miss_curve(reuse_histogram(held.select(*group, "t", "rt"), group), sizes, group)
 
 
 def monitor_size(samples: DataFrame, end: int, keys: Sequence[str] = KEYS) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import uuid
 from collections.abc import Sequence
 
@@ -12,9 +13,12 @@ TRACE_FILE = "program string, t long, block long"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the session names for checkpoints; a local one only where it names none."""
+    """The folder that the session names for checkpoints; a local one only where it names none and runs in one process."""
     sc = spark.sparkContext
-    return sc.getCheckpointDir() or sc.getConf().get("spark.checkpoint.dir") or "/tmp/misscurve-checkpoints"
+    found = sc.getCheckpointDir() or sc.getConf().get("spark.checkpoint.dir")
+    if not found and not re.fullmatch(r"local(\[.*\])?", sc.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return found or "/tmp/misscurve-checkpoints"
 
 
 def save_histograms(hists: DataFrame, spark: SparkSession, path: str | None = None, mode: str = "errorifexists") -> str:

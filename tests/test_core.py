@@ -194,3 +194,27 @@ def test_best_group_is_the_best_of_all(spark):
         sizes = spark.createDataFrame([(S.GROUP, 20)], "program string, c long")
         want = S.group_curve(S.compose(every.where(F.col("program").isin(a, b)), {a: 1, b: 1}), sizes).first().miss_ratio
         assert abs(got[pair] - want) < 1e-9
+
+
+def test_bitmap_passes_what_is_wanted(spark):
+    """The two-pass filter keeps the same rows by broadcast and by bitmap, and the trace is not shuffled before the bitmap."""
+    from misscurve.operators import sampling as P
+
+    rows = spark.range(20_000).selectExpr("'a' as program", "id as t", "id * 7 % 5000 as block")
+    wanted = rows.where("block % 10 = 3").select("program", "block").distinct()
+    few, many = (P.marked(rows, wanted, ["program", "block"], most) for most in (100_000, 10))
+    assert sorted(few.collect()) == sorted(many.collect()) and few.count() == 2_000
+    assert "Filter" in many._jdf.queryExecution().toString() and "bitmap_construct_agg" in many._jdf.queryExecution().toString()
+
+
+def test_reservoirs_by_program_and_by_size(spark):
+    from misscurve.operators import sampling as P
+
+    rows = spark.range(4_000).selectExpr("if(id % 4 = 0, 'a', 'b') as program", "id as t", "id * 7 % 501 as block")
+    per = {r.program: r["count"] for r in P.sample_reservoir(rows, 0.5, 40).groupBy("program").count().collect()}
+    assert per == {"a": 40, "b": 40}
+    out = P.sweep_reservoirs(rows, 0.5, (10, 40, 100_000), (1, 2), (1, 50, 200)).collect()
+    n = {(r.program, r.k, r.seed): r.n for r in out}
+    assert all(n["a", k, s] == k == n["b", k, s] for k in (10, 40) for s in (1, 2))
+    whole = {(r.program, r.seed, r.c): r.misses for r in P.sweep(rows, (0.5,), (1, 2), (1, 50, 200)).collect()}
+    assert {(r.program, r.seed, r.c): r.misses for r in out if r.k == 100_000} == whole
