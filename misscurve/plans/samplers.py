@@ -72,19 +72,24 @@ def samp_cold_first(spark, d):
     return P.first_use_histogram(trace, P.sample_random(trace, RATE)).drop("program")
 
 
+def _run_curves(by, kind):
+    """Curves of the histograms h (by, seed, rt, cnt) of many runs."""
+    return f"""nn as (select {by}, seed, sum(cnt) as n, max(rt) as top from h group by all),
+d as (select {by}, seed, n, unnest(range(0, coalesce(top, 0) + 1)) as t from nn),
+s as (select d.{by}, d.seed, d.t, n, n - coalesce(sum(h.cnt) over (partition by d.{by}, d.seed order by d.t), 0) as survivors from d left join h on h.{by} = d.{by} and h.seed = d.seed and h.rt = d.t),
+a as (select *, coalesce(sum(survivors) over (partition by {by}, seed order by t rows between unbounded preceding and 1 preceding), 0) as area_n from s),
+z as (select {by}, seed, c, c * n as cn from nn cross join (select unnest({GRID}) as c))
+select z.{by}::{kind} as {by}, z.seed::int as seed, z.c::bigint as c, case when a.survivors = 0 and z.cn > a.area_n then 0 else a.survivors end::bigint as misses, a.n::bigint as n
+from z asof join a on a.{by} = z.{by} and a.seed = z.seed and z.cn >= a.area_n"""
+
+
 def _runs(rates, seeds, name="T1"):
     """Coin samples of all rates and seeds and their curves, by dense tails for each run."""
     runs = ", ".join(f"({r}, {below(r)}, {s})" for r in rates for s in seeds)
     return f"""with {Q.times(name)},
 runs(rate, bound, seed) as (values {runs}),
 h as (select rate, seed, frt as rt, count(*) as cnt from rt cross join runs where {draw_sql('seed', 't')} < bound group by all),
-nn as (select rate, seed, sum(cnt) as n, max(rt) as top from h group by all),
-d as (select rate, seed, n, unnest(range(0, coalesce(top, 0) + 1)) as t from nn),
-s as (select d.rate, d.seed, d.t, n, n - coalesce(sum(h.cnt) over (partition by d.rate, d.seed order by d.t), 0) as survivors from d left join h on h.rate = d.rate and h.seed = d.seed and h.rt = d.t),
-a as (select *, coalesce(sum(survivors) over (partition by rate, seed order by t rows between unbounded preceding and 1 preceding), 0) as area_n from s),
-z as (select rate, seed, c, c * n as cn from nn cross join (select unnest({GRID}) as c))
-select z.rate::double as rate, z.seed::int as seed, z.c::bigint as c, case when a.survivors = 0 and z.cn > a.area_n then 0 else a.survivors end::bigint as misses, a.n::bigint as n
-from z asof join a on a.rate = z.rate and a.seed = z.seed and z.cn >= a.area_n"""
+{_run_curves("rate", "double")}"""
 
 
 @query("samp_sweep", _runs((0.1, 0.01), (1, 2)))
@@ -92,6 +97,21 @@ def samp_sweep(spark, d):
     return longs(P.sweep(TR.events(spark, d), (0.1, 0.01), (1, 2), GRID)).select("rate", "seed", "c", "misses", "n")
 
 
+def _reservoirs(rate, ks, seeds, name="T1"):
+    """Coin samples of all seeds ranked by priority; a reservoir holds the first k."""
+    return f"""with {Q.times(name)},
+seeds(seed) as (values {", ".join(f"({x})" for x in seeds)}),
+ks(k) as (values {", ".join(f"({k})" for k in ks)}),
+pk as (select seed, t, frt, row_number() over (partition by seed order by {draw_sql('(seed + 1000003)', 't')}, t) as place from rt cross join seeds where {draw_sql('seed', 't')} < {below(rate)}),
+h as (select k, seed, frt as rt, count(*) as cnt from pk join ks on place <= k group by all),
+{_run_curves("k", "int")}"""
+
+
+@query("samp_sweep_sizes", _reservoirs(0.5, (64, 256, 1024), (1, 2)))
+def samp_sweep_sizes(spark, d):
+    return longs(P.sweep_reservoirs(TR.events(spark, d), 0.5, (64, 256, 1024), (1, 2), GRID)).select("k", "seed", "c", "misses", "n")
+
+
 @query("samp_repeat", _runs((0.1,), range(10)))
 def samp_repeat(spark, d):
     return longs(P.sweep(TR.events(spark, d), (0.1,), range(10), GRID)).select("rate", "seed", "c", "misses", "n")
