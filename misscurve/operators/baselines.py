@@ -168,7 +168,7 @@ def spatial_curve(trace: DataFrame, sizes: DataFrame, rate: float | None = None,
 
 
 def mini_sim(trace: DataFrame, rate: float, sizes: Sequence[int], policy: str = "fifo", seed: int = 7) -> DataFrame:
-    """(program, c, miss_ratio) of another policy: the cache itself, run on the kept blocks at sizes times the rate."""
+    """(program, c, miss_ratio) of another policy ('fifo', 'adaptive'): the cache itself, run on the kept blocks at sizes times the rate."""
     kept, share = spatial_sample(trace, rate, seed=seed)
     small = {max(1, round(c * share)): c for c in sizes}
     out = simulate(kept, list(small), policy)

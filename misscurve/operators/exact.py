@@ -6,8 +6,7 @@ blocks if the depth is over c, or if it is a first use (depth null).
 
 from __future__ import annotations
 
-from collections import OrderedDict, deque
-from collections.abc import Sequence
+from collections.abc import Iterator, Sequence
 
 import pandas as pd
 from pyspark.sql import DataFrame, Window
@@ -15,6 +14,7 @@ from pyspark.sql import functions as F
 
 from misscurve.functions.windows import running_sum
 from misscurve.operators.histogram import KEYS, reuse_times
+from misscurve.operators.policies import POLICIES
 from misscurve.operators.solver import ratio
 from misscurve.session import ship
 
@@ -188,30 +188,32 @@ def speed_by_position(trace: DataFrame, c: int, starts: Sequence[int], keys: Seq
 
 
 def simulate(trace: DataFrame, sizes: Sequence[int], policy: str = "lru", keys: Sequence[str] = KEYS) -> DataFrame:
-    """(keys, c, misses, n) by running the cache itself, one task for each size; policy 'lru' or 'fifo'."""
+    """(keys, c, misses, n) by running the cache itself, one task for each size; policy 'lru', 'fifo' or 'adaptive'.
+
+    Spark sorts the accesses (and spills), the task reads them in batches and holds the cache alone.
+    """
     ship(trace.sparkSession)
+    make, group = POLICIES[policy], [*keys, "c"]
     rows = trace.select(*keys, "t", "block", F.explode(F.array(*[F.lit(int(x)).cast("long") for x in sizes])).alias("c"))
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("t")
-        c, misses = int(pdf["c"].iloc[0]), 0
-        cache: OrderedDict = OrderedDict()
-        line: deque = deque()
-        for block in pdf["block"].tolist():
-            if block in cache:
-                if policy == "lru":
-                    cache.move_to_end(block)
-                continue
-            misses += 1
-            if c:
-                cache[block] = True
-                line.append(block)
-                if len(cache) > c:
-                    cache.popitem(last=False)
-        return pd.DataFrame([(*[pdf[k].iloc[0] for k in keys], c, misses, len(pdf))], columns=[*keys, "c", "misses", "n"])
+    rows = rows.repartition(*group).sortWithinPartitions(*group, "t").select(*group, "block")
+    names = [*group, "misses", "n"]
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        at, cache, misses, n = None, None, 0, 0
+        for pdf in batches:
+            out = []
+            for *key, block in zip(*(pdf[x].tolist() for x in [*group, "block"]), strict=True):
+                if key != at:
+                    if at is not None:
+                        out.append((*at, misses, n))
+                    at, cache, misses, n = key, make(key[-1]), 0, 0
+                misses, n = misses + (not cache.use(block)), n + 1
+            yield pd.DataFrame(out, columns=names)
+        if at is not None:
+            yield pd.DataFrame([(*at, misses, n)], columns=names)
 
     fields = ", ".join([*(f"{k} {trace.schema[k].dataType.simpleString()}" for k in keys), "c long, misses long, n long"])
-    return rows.groupBy(*keys, "c").applyInPandas(run, fields)
+    return rows.mapInPandas(run, fields)
 
 
 def working_set_size(trace: DataFrame, keys: Sequence[str] = KEYS, approximate: bool = False) -> DataFrame:

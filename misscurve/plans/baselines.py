@@ -148,6 +148,14 @@ def mini_sim(spark, d):
     return B.mini_sim(TR.orders(spark, d), 0.25, [100, 400, 800, 1200], "fifo").drop("program")
 
 
+@query("mini_sim_adaptive")
+def mini_sim_adaptive(spark, d):
+    """Adaptive replacement, scaled down and in full size."""
+    trace, sizes = TR.orders(spark, d), [100, 400, 800, 1200]
+    full = X.simulate(trace, sizes, "adaptive").select("program", "c", F.expr("misses / n").alias("full_size"))
+    return B.mini_sim(trace, 0.25, sizes, "adaptive").join(full, ["program", "c"]).drop("program")
+
+
 # -- footprints ---------------------------------------------------------------------------------
 
 _GAPS = """gp as (select t - lag(t) over (partition by block order by t) as gap from tr union all select min(t) + 1 from tr group by block union all select (select max(t) from tr) - max(t) + 1 from tr group by block),

@@ -218,3 +218,74 @@ def test_reservoirs_by_program_and_by_size(spark):
     assert all(n["a", k, s] == k == n["b", k, s] for k in (10, 40) for s in (1, 2))
     whole = {(r.program, r.seed, r.c): r.misses for r in P.sweep(rows, (0.5,), (1, 2), (1, 50, 200)).collect()}
     assert {(r.program, r.seed, r.c): r.misses for r in out if r.k == 100_000} == whole
+
+
+def test_scaled_down_adaptive_resists_scans(spark):
+    """Full sizes: never more than c blocks, every block once if all fit, fewer misses than LRU where scans pass a hot set."""
+    from misscurve.operators.policies import Adaptive, Lru
+
+    blocks = []
+    for k in range(200):
+        blocks += [0, 1, 2, 3, 0, 1, 2, 3, *range(1000 + 8 * k, 1008 + 8 * k)]
+    for c in (1, 2, 6, 50):
+        cache = Adaptive(c)
+        for b in blocks:
+            cache.use(b)
+            held = len(cache.once) + len(cache.again)
+            assert held <= c and len(cache.once) + len(cache.lost_once) <= c and held + len(cache.lost_once) + len(cache.lost_again) <= 2 * c
+    misses = {k: sum(not x.use(b) for b in blocks) for k, x in (("adaptive", Adaptive(6)), ("lru", Lru(6)))}
+    assert misses["adaptive"] < 0.8 * misses["lru"]
+    got = {(r.c, r.miss_ratio) for r in B.mini_sim(made(spark, blocks), 1.0, [6, 5000], "adaptive").collect()}
+    assert got == {(6, misses["adaptive"] / len(blocks)), (5000, len(set(blocks)) / len(blocks))}
+    lru = {r.c: r.misses for r in X.simulate(made(spark, blocks), [6, 5]).collect()}
+    assert lru[6] == misses["lru"] and set(lru) == {5, 6}
+
+
+EVENT = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+
+
+def arrived(spark, folder, parts):
+    """Files of (t, block, hour) that a stream reads one by one."""
+    from datetime import datetime, timedelta
+
+    for part in parts:
+        rows = [(t, datetime(2024, 1, 1) + timedelta(hours=h), b, None, None, None) for t, b, h in part]
+        spark.createDataFrame(rows, EVENT).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+
+
+def streamed(spark, frame, writer, folder, mode="append"):
+    frame.writeStream.outputMode(mode).foreachBatch(writer).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+
+
+def one_by_one(spark, folder):
+    rows = spark.readStream.schema(EVENT).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    return rows.select(F.col("event_id").alias("t"), F.col("user_id").alias("block"), F.col("ts").cast("timestamp").alias("ts")).withWatermark("ts", "1 hour")
+
+
+def test_state_expires_by_event_time(spark, tmp_path):
+    from misscurve.streaming import online as O
+
+    parts = [[(0, 1, 0), (1, 2, 0), (2, 1, 1)], [(3, 3, 100)], [(4, 3, 101), (5, 2, 101)], [(6, 1, 300), (7, 3, 300)]]
+    for rate in (1.0, 0.9999):
+        folder = f"{tmp_path}/{rate}"
+        arrived(spark, folder, parts)
+        streamed(spark, O.reuse_stream(one_by_one(spark, folder), rate, expire_ms=50 * 3_600_000), O.store_histogram(f"{folder}/out"), folder)
+        got = {r.rt: r.cnt for r in O.stored_histogram(spark, f"{folder}/out").collect()}
+        if rate == 1.0:
+            assert got == {None: 6, 1: 1, 2: 1}
+        else:  # sampled uses come out when they are reused or forgotten; the last ones still wait
+            assert got == {None: 4, 1: 1, 2: 1} or got == {None: 5, 1: 1, 2: 1}
+
+
+def test_online_reservoir_is_the_batch_choice(spark, tmp_path):
+    from misscurve.functions.windows import below, draw
+    from misscurve.streaming import online as O
+
+    rows = [(t, (t * t + t // 7) % 41, t) for t in range(900)]
+    arrived(spark, tmp_path, [rows[:300], rows[300:600], rows[600:]])
+    k = 60
+    streamed(spark, O.reservoir_stream(one_by_one(spark, tmp_path), 0.5, k, shards=4), O.store_reservoir(f"{tmp_path}/out"), tmp_path, "update")
+    assert spark.read.parquet(f"{tmp_path}/out").groupBy("shard", "batch").count().agg(F.max("count")).first()[0] <= k
+    uses = H.reuse_times(made(spark, [b for _, b, _ in rows]), "forward").where(draw(1, F.col("t")) < below(0.5))
+    want = uses.orderBy(draw(1_000_004, F.col("t")), "t").limit(k).select("t", "block", "rt").collect()
+    assert sorted(map(str, O.reservoir(spark, f"{tmp_path}/out", k).select("t", "block", "rt").collect())) == sorted(map(str, want))
