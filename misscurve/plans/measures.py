@@ -49,6 +49,15 @@ def own_sizes(traces):
     return X.working_set_size(traces).select("program", F.explode(F.sequence(F.lit(0).cast("long"), "m")).alias("c"))
 
 
+def log_sizes(traces, parts=32):
+    """(program, c): the whole sizes on a log grid, so many to each doubling, up to each program's working set."""
+    m = X.working_set_size(traces).select("program", "m")
+    steps = F.sequence(F.lit(0), F.ceil(F.log2(F.col("m").cast("double")) * parts).cast("int"))
+    c = F.least(F.floor(F.pow(F.lit(2.0), F.col("_i") / parts)).cast("long"), F.col("m"))
+    rows = m.select("program", "m", F.explode(steps).alias("_i")).select("program", c.alias("c"))
+    return rows.unionByName(m.select("program", F.lit(0).cast("long").alias("c"))).distinct()
+
+
 def _two(spark, d):
     """Errors of two traces, T1 and T5, each over its own sizes."""
     traces = TR.all_of([TR.events(spark, d), TR.lineitem(spark, d, "l_suppkey", program="T5")])

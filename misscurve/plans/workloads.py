@@ -15,7 +15,7 @@ from misscurve.operators import measures as M
 from misscurve.operators import sampling as P
 from misscurve.operators import solver as V
 from misscurve.plans import sql as Q
-from misscurve.plans.measures import own_sizes
+from misscurve.plans.measures import log_sizes, own_sizes
 from misscurve.plans.methods import EQUAL, RATES, _group, four, group_sizes, hists4, longs, rounded, sized
 from misscurve.registry import query
 from misscurve.sources import traces as TR
@@ -113,22 +113,44 @@ def wl_master_errors(spark, d):
     return parts[0].unionByName(parts[1])
 
 
+REPEATS, CDF_RATES = range(1, 11), (0.1, 0.01)
+
+
+def spoken(spark, d):
+    """W4: one word trace for each language and each source of the documents and each role of the conversations."""
+    documents = TR.table(spark, d, "documents").where("text is not null")
+    both = F.explode(F.array(F.concat(F.lit("lang "), F.coalesce("lang", F.lit("none"))), F.concat(F.lit("source "), F.coalesce("source", F.lit("none")))))
+    said = TR.table(spark, d, "conversations").where("text is not null")
+    parts = [documents.select(both.alias("program"), F.col("doc_id").alias("at"), F.lit(0).alias("turn"), "text"), said.select(F.concat(F.lit("role "), F.coalesce("role", F.lit("none"))).alias("program"), F.col("conv_id").alias("at"), F.col("turn").cast("int").alias("turn"), "text")]
+    words = parts[0].unionByName(parts[1]).select("program", "at", "turn", F.posexplode(F.split("text", " ")).alias("pos", "word"))
+    return assign_clock(words, ["at", "turn", "pos"], F.col("at"), ["program"]).select("program", "t", F.xxhash64("word").alias("block"))
+
+
 @query("wl_cdf")
 def wl_cdf(spark, d):
-    """Word traces by language: errors of the full model, two sampling rates and the forward baseline; share of errors under a level."""
-    words = TR.table(spark, d, "documents").where("text is not null").select("lang", "doc_id", F.posexplode(F.split("text", " ")).alias("pos", "word"))
-    traces = assign_clock(words, ["doc_id", "pos"], F.col("doc_id"), ["lang"]).select(F.coalesce("lang", F.lit("none")).alias("program"), "t", F.xxhash64("word").alias("block"))
-    traces = kept(traces)
-    sizes = kept(own_sizes(traces))
-    longest = X.working_set_size(traces).agg(F.max("n")).first()[0] or 0
-    exact = kept(X.exact_curve(X.stack_depths(traces), sizes))
-    curves = {
-        "full": V.miss_curve(H.histogram_of(traces), sizes),
-        "rate_0.1": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.1, n=longest)), sizes),
-        "rate_0.01": V.miss_curve(P.sample_histogram(P.sample_random(traces, 0.01, n=longest)), sizes),
-        "forward": B.forward_reuse_curve(H.reuse_times(traces, "forward"), sizes, B.cold_share(traces)),
-    }
-    return compared(curves, exact).groupBy("method").agg(F.avg((F.col("abs_err") < 0.005).cast("double")).alias("share_below_0005"), F.percentile("abs_err", 0.9).alias("q90"))
+    """Errors of the full model, of ten runs at each of two sampling rates (all errors kept) and of the forward baseline, over word traces
+    of unequal length: share of errors under a level, their 0.9 quantile, and the mean gain of the method over the baseline.
+
+    Sizes are a log grid up to each trace's working set.
+    """
+    traces = kept(spoken(spark, d))
+    sizes = kept(log_sizes(traces))
+    exact = kept(X.exact_curve(X.stack_depths(traces), sizes).select("program", "c", F.col("miss_ratio").alias("_exact")))
+    runs = F.array(*[F.struct(F.lit(float(r)).alias("rate"), F.lit(s).alias("seed")) for r in CDF_RATES for s in REPEATS])
+    every = sizes.select("*", F.explode(runs).alias("x")).select("program", "c", "x.*")
+    drawn = P.sweep(traces, CDF_RATES, REPEATS, every)
+    one = lambda curve, name: curve.select("program", F.lit(name).alias("method"), F.lit(0).alias("seed"), "c", "miss_ratio")
+    curves = [
+        one(V.miss_curve(H.histogram_of(traces), sizes), "full"),
+        one(B.forward_reuse_curve(H.reuse_times(traces, "forward"), sizes, B.cold_share(traces)), "forward"),
+        drawn.select("program", F.concat(F.lit("rate_"), F.col("rate").cast("string")).alias("method"), "seed", "c", "miss_ratio"),
+    ]
+    errors = kept(TR.all_of(curves).join(exact, ["program", "c"]).withColumn("abs_err", F.abs(F.col("miss_ratio") - F.col("_exact"))))
+    maes = errors.groupBy("program", "method").agg(F.avg("abs_err").alias("mae"))
+    base = maes.where("method = 'forward'").select("program", F.col("mae").alias("_base"))
+    gains = maes.join(base, "program").groupBy("method").agg(F.avg(F.when(F.col("_base") > 0, 1 - F.col("mae") / F.col("_base"))).alias("gain"))
+    shares = errors.groupBy("method").agg(F.count("*").alias("errors"), F.avg((F.col("abs_err") < 0.005).cast("double")).alias("share_below_0005"), F.percentile("abs_err", 0.9).alias("q90"))
+    return shares.join(gains, "method")
 
 
 def three_phases(spark, d):
@@ -154,18 +176,28 @@ def wl_phases(spark, d):
 
 @query("wl_bursts")
 def wl_bursts(spark, d):
-    """At equal sampling rates: the largest size that bursts and samples cover, and their errors there."""
-    trace = TR.orders(spark, d)
-    n = trace.count()
-    burst = n // 20
-    windows = sorted({w + k for w in range(1, burst, max(1, burst // 100)) for k in (0, 1)})
-    fp = B.footprint_curve(B.burst_footprint(trace, burst, 9, windows))
-    sizes = sized(trace)
-    exact = X.exact_curve(X.stack_depths(trace), sizes)
-    near = fp.select("program", F.round("c").cast("long").alias("c"), "miss_ratio").groupBy("program", "c").agg(F.avg("miss_ratio").alias("miss_ratio"))
-    random = V.miss_curve(P.sample_histogram(P.sample_random(trace, 0.1)), sizes)
-    parts = [M.reach(c.where("miss_ratio is not null")).join(M.mean_error(M.absolute_errors(c, exact)), "program").select(F.lit(k).alias("method"), F.col("reach").cast("long").alias("reach"), "mae") for k, c in (("bursts", near), ("random", random))]
-    return parts[0].unionByName(parts[1])
+    """At equal sampling rates (1 in 10), for four traces: the largest size that bursts and samples cover, and their errors there.
+
+    A burst fills a hundredth of the working set at a miss ratio of 1 %, by the rule of burst_length(), and takes a twentieth of the trace at most.
+    """
+    out = None
+    for trace in (TR.orders(spark, d), TR.lineitem(spark, d), TR.word_trace(spark, d), TR.word_trace(spark, d, "conversations", "T9")):
+        trace = kept(trace)
+        size = X.working_set_size(trace).first()
+        if size is None:
+            continue
+        burst = max(1, min(B.burst_length(max(1, size.m // 100), 0.01), size.n // 20))
+        windows = sorted({w + k for w in range(1, burst, max(1, burst // 100)) for k in (0, 1)})
+        fp = B.footprint_curve(B.burst_footprint(trace, burst, 9, windows))
+        near = fp.select("program", F.round("c").cast("long").alias("c"), "miss_ratio").groupBy("program", "c").agg(F.avg("miss_ratio").alias("miss_ratio"))
+        near = kept(near.where("c <= %d and miss_ratio is not null" % size.m))
+        grid = kept(log_sizes(trace).unionByName(near.select("program", "c")).distinct())
+        exact = kept(X.exact_curve(X.stack_depths(trace), grid))
+        random = kept(V.miss_curve(P.sample_histogram(P.sample_random(trace, 0.1, n=size.n)), grid))
+        for k, c in (("bursts", near), ("random", random)):
+            part = M.reach(c).join(M.mean_error(M.absolute_errors(c, exact)), "program").select("program", F.lit(k).alias("method"), F.lit(burst).alias("burst"), F.col("reach").cast("long").alias("reach"), "mae")
+            out = part if out is None else out.unionByName(part)
+    return out if out is not None else spark.createDataFrame([], "program string, method string, burst int, reach long, mae double")
 
 
 @query("wl_corun", Q.select(_group(EQUAL), Q.DENSE, "sz as (select r.c from range(0, 4001, 50) r(c))", Q.EVICT, Q.CURVE, "select c, misses, n, round(miss_ratio, 9) as miss_ratio from k"))
