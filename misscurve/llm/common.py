@@ -7,6 +7,7 @@ so that no Python code runs per word.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -60,10 +61,13 @@ def order_id(doc_id: Column) -> Column:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder for checkpoints that all executors share; one of our own only where the session names none."""
+    """The folder that the session names for checkpoints; a local one only where it names none and runs in one process."""
     sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or "/tmp/misscurve-checkpoints")
+        found = sc.getConf().get("spark.checkpoint.dir")
+        if not found and not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(found or "/tmp/misscurve-checkpoints")
     return sc.getCheckpointDir()
 
 

@@ -416,3 +416,21 @@ def test_pipeline_runs_whole(spark):
             assert set(ids) <= {r.doc_id for r in docs.select("doc_id").collect()}
             docs = out.cache()
     assert corpus_pipeline.run(spark, sf).count() == docs.count()
+
+
+def test_checkpoints_need_a_shared_folder():
+    """Outside one process a session without a folder for checkpoints is refused."""
+    from types import SimpleNamespace
+
+    from misscurve.llm import common
+
+    made = []
+
+    def context(master, folder=None):
+        conf = SimpleNamespace(get=lambda key: folder)
+        return SimpleNamespace(sparkContext=SimpleNamespace(master=master, getCheckpointDir=lambda: made[-1] if made else None, setCheckpointDir=made.append, getConf=lambda: conf))
+
+    for master in ("spark://a:7077", "yarn", "local-cluster[2,1,1024]"):
+        with pytest.raises(ValueError):
+            common.shared_folder(context(master))
+    assert common.shared_folder(context("yarn", "/shared")) == "/shared" and made == ["/shared"]
