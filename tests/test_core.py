@@ -289,3 +289,24 @@ def test_online_reservoir_is_the_batch_choice(spark, tmp_path):
     uses = H.reuse_times(made(spark, [b for _, b, _ in rows]), "forward").where(draw(1, F.col("t")) < below(0.5))
     want = uses.orderBy(draw(1_000_004, F.col("t")), "t").limit(k).select("t", "block", "rt").collect()
     assert sorted(map(str, O.reservoir(spark, f"{tmp_path}/out", k).select("t", "block", "rt").collect())) == sorted(map(str, want))
+
+
+def test_depths_by_ranges_equal_brute_force(spark):
+    rows, want = [], set()
+    for program, step in (("a", 7), ("b", 3)):
+        stack = []
+        for t in range(1500):
+            b = (t * t * step + t // 5) % 97 if t % 3 else t % 11
+            want.add((program, t, b, len(stack) - stack.index(b) if b in stack else None))
+            stack = [x for x in stack if x != b] + [b]
+            rows.append((program, t, b))
+    trace = spark.createDataFrame(rows, TR.TRACE)
+    for how in ("rangejoin", "dominance", "tree"):
+        depths = X.stack_depths(trace, how, span=8)
+        assert {tuple(r) for r in depths.select("program", "t", "block", "depth").collect()} == want
+        # every way deals its rows out by ranges of both axes and makes no row for each bit, and no pair
+        plan = depths._jdf.queryExecution().optimizedPlan().toString()
+        assert "_rx" in plan and "_ry" in plan and "_bit" not in plan and "_between" not in plan
+    # a clock with gaps
+    gaps = {(r.t, r.depth) for r in X.stack_depths(trace.withColumn("t", F.col("t") * 3), "rangejoin").where("program = 'a'").collect()}
+    assert gaps == {(3 * t, d) for p, t, _, d in want if p == "a"}
