@@ -74,6 +74,27 @@ def composition_gap(group: DataFrame, shares: DataFrame) -> DataFrame:
     return group.select("c", F.col("miss_ratio").alias("group_ratio")).join(shares.groupBy("c").agg(F.sum("share").alias("sum_shares")), "c")
 
 
+def partition_windows(traces: DataFrame, rates: Mapping[str, int], most: int, length: int) -> DataFrame:
+    """(program, w): the windows that compose_natural_partition() needs for sizes up to `most`, at most `length` a program.
+
+    The summed footprint does not fall as the group's window grows. Windows of powers of two are tried, all in one plan, and
+    the first that fills more than `most` bounds the rest; where none does, all windows are needed.
+    """
+    from misscurve.operators.baselines import footprint
+
+    spark, total = traces.sparkSession, sum(rates.values())
+    steps = [1 << k for k in range((length * total).bit_length() + 1)]
+    tried = [(p, g, g * r // total) for p, r in rates.items() for g in steps if 1 <= g * r // total <= length]
+    asked = spark.createDataFrame(tried, "program string, g long, w long")
+    found = footprint(traces, asked.select("program", "w").distinct()).join(F.broadcast(asked), ["program", "w"])
+    filled = {x.g: (x.c, x.k) for x in found.groupBy("g").agg(F.sum("fp").alias("c"), F.count("*").alias("k")).collect()}
+    least = min((g for g, (c, k) in filled.items() if k == len(rates) and c > most + 1), default=None)
+    bounds = [(p, length if least is None else min(length, (least + 1) * r // total + 1)) for p, r in rates.items()]
+    last = max(x for _, x in bounds)
+    windows = spark.range(1, last + 1).select(F.col("id").alias("w"))
+    return windows.crossJoin(F.broadcast(spark.createDataFrame(bounds, "program string, _most long"))).where("w <= _most").select("program", "w")
+
+
 def compose_natural_partition(footprints: DataFrame, rates: Mapping[str, int], sizes: Sequence[int]) -> DataFrame:
     """(c, w, group_ratio, sum_ratio) by footprints (program, w, fp): the window w at which the programs' footprints, each over its
     share of w, fill c. group_ratio is the slope of the summed footprint; sum_ratio adds the members' own slopes by rate."""

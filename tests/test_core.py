@@ -310,3 +310,32 @@ def test_depths_by_ranges_equal_brute_force(spark):
     # a clock with gaps
     gaps = {(r.t, r.depth) for r in X.stack_depths(trace.withColumn("t", F.col("t") * 3), "rangejoin").where("program = 'a'").collect()}
     assert gaps == {(3 * t, d) for p, t, _, d in want if p == "a"}
+
+
+def test_partition_takes_only_the_windows_that_sizes_need(spark):
+    traces = made(spark, [(t * t + t // 3) % 61 for t in range(3000)], "p").unionByName(made(spark, [t % 37 if t % 2 else t % 5 for t in range(3000)], "q"))
+    rates, sizes = {"p": 1, "q": 3}, range(0, 20, 3)
+    windows = S.partition_windows(traces, rates, max(sizes), 3000)
+    every = spark.range(1, 3001).selectExpr("id as w").crossJoin(traces.select("program").distinct()).select("program", "w")
+    got, want = (sorted(map(tuple, S.compose_natural_partition(B.footprint(traces, x), rates, sizes).collect())) for x in (windows, every))
+    assert got == want and len(got) == len(sizes) and windows.count() < 600
+    # sizes that no window fills need them all
+    assert S.partition_windows(traces, rates, 10**6, 3000).count() == 6000
+
+
+def test_partition_query_has_no_list_of_windows_in_its_plan(spark):
+    from conftest import DATA
+
+    from misscurve.plans import methods
+
+    plan = methods.corun_partition(spark, DATA)._jdf.queryExecution().optimizedPlan().toString()
+    assert "explode([" not in plan and len(plan) < 200_000
+
+
+def test_kept_rows_leave_no_shuffle_files(spark, tmp_path):
+    from misscurve.sources import store
+
+    before = spark.conf.get(store.CLEANUP)
+    rows = made(spark, [t % 9 for t in range(100)]).groupBy("block").count()
+    assert sorted(store.kept(rows).collect()) == sorted(rows.collect())
+    assert spark.conf.get(store.CLEANUP) == before
