@@ -339,3 +339,11 @@ def test_kept_rows_leave_no_shuffle_files(spark, tmp_path):
     rows = made(spark, [t % 9 for t in range(100)]).groupBy("block").count()
     assert sorted(store.kept(rows).collect()) == sorted(rows.collect())
     assert spark.conf.get(store.CLEANUP) == before
+
+
+def test_observed_evictions_of_several_programs(spark):
+    trace = made(spark, [(t * t) % 13 for t in range(300)], "p").unionByName(made(spark, [t % 5 for t in range(40)], "q"))
+    both = {tuple(r) for r in X.observed_evictions(trace, 4).collect()}
+    alone = {tuple(r) for p in "pq" for r in X.observed_evictions(trace.where(F.col("program") == p), 4).collect()}
+    assert both == alone and {r[0] for r in both} == {"p", "q"}
+    assert "MapInPandas" in X.observed_evictions(trace, 4)._jdf.queryExecution().optimizedPlan().toString()  # batches, not one frame a program
