@@ -347,3 +347,13 @@ def test_observed_evictions_of_several_programs(spark):
     alone = {tuple(r) for p in "pq" for r in X.observed_evictions(trace.where(F.col("program") == p), 4).collect()}
     assert both == alone and {r[0] for r in both} == {"p", "q"}
     assert "MapInPandas" in X.observed_evictions(trace, 4)._jdf.queryExecution().optimizedPlan().toString()  # batches, not one frame a program
+
+
+def test_small_queries_read_a_table(spark):
+    from conftest import DATA
+
+    from misscurve import registry
+
+    for name in ("burst_length", "footprint_windows", "join_grid", "observed_evict", "size_grid", "wl_example"):
+        assert any("events.parquet" in f for f in registry.queries()[name](spark, DATA).inputFiles()), name
+    assert B.burst_length(17, 0.03) == spark.range(17, 18).select(B.burst_accesses(F.col("id"), 0.03)).first()[0]
