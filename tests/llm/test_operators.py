@@ -178,6 +178,14 @@ def test_bpe_is_exact(docs):
         assert r.ids_sha256 == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
 
 
+def test_bpe_sends_each_text_to_python_once(docs):
+    public = pytest.importorskip("misscurve._tokenizer_assets")
+    path = public.path("byte_bpe_50k.tiktoken")
+    whole, ids_only = bpe.encode(docs, path, public.PATTERN), bpe.encode(docs, path, public.PATTERN, keep=["doc_id"])
+    assert ids_only.schema["row"].dataType.names == ["doc_id"] and whole.schema["row"].dataType.names == docs.columns
+    assert sorted(map(str, ids_only.select("row.doc_id", "ids").collect())) == sorted(map(str, whole.select("row.doc_id", "ids").collect()))
+
+
 def test_brown_base_score_and_repeats(docs, rows):
     held = lambda i: i is not None and crc32(str(i).encode()) % 10 == 0
     tokens = lambda t: [*words((t or "").lower()), None]
