@@ -357,3 +357,39 @@ def test_observed_evictions_of_several_programs(spark):
     alone = {tuple(r) for p in "pq" for r in X.observed_evictions(trace.where(F.col("program") == p), 4).collect()}
     assert both == alone and {r[0] for r in both} == {"p", "q"}
     assert "MapInPandas" in X.observed_evictions(trace, 4)._jdf.queryExecution().optimizedPlan().toString()  # batches, not one frame a program
+
+
+DATA = "/root/testdata/sf0.001"
+
+
+def planned(df):
+    return df._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_exact_curve_makes_its_depths_once(spark):
+    trace = TR.orders(spark, DATA)
+    sizes = trace.select("program").distinct().select("program", F.explode(F.array(*[F.lit(c).cast("long") for c in (0, 3, 10, 40, 10**9)])).alias("c"))
+    depths = X.stack_depths(trace)
+    curve = X.exact_curve(depths, sizes)
+    assert planned(curve).count("FlatMapCoGroupsInArrow") == 1
+    every = [r.depth for r in depths.collect()]
+    assert {(r.c, r.misses, r.n) for r in curve.collect()} == {(c, sum(x is None or x > c for x in every), len(every)) for c in (0, 3, 10, 40, 10**9)}
+
+
+def test_samples_find_their_next_use_in_one_shuffle(spark):
+    trace = TR.orders(spark, DATA)
+    drawn = P.sample_random(trace, 0.3, n=trace.count())
+    assert planned(drawn).count("LeftSemi") <= 1
+    uses = {}
+    for r in trace.collect():
+        uses.setdefault(r.block, []).append(r.t)
+    after = {t: nxt - t for ts in map(sorted, uses.values()) for t, nxt in zip(ts, ts[1:], strict=False)}
+    passing, exact = P.sieved(trace, trace.where("t % 50 = 0").select("program", "block").distinct(), ["program", "block"], 5)
+    assert not exact and {r.block for r in trace.where("t % 50 = 0").collect()} <= {r.block for r in passing.collect()}
+    wanted = {r.t for r in P.points(spark, trace.count(), 0.3, 1).collect()}
+    assert wanted and {(r.t, r.rt) for r in drawn.collect()} == {(t, after.get(t)) for t in wanted}
+
+
+def test_digits_of_draws_are_compared_like_numbers(spark):
+    rows = spark.range(2000).withColumn("few", W.drawn(3, F.col("id"), 0.1)).withColumn("all", W.drawn(3, F.col("id"), 1.0))
+    assert rows.where((F.col("few") != (W.draw(3, F.col("id")) < W.below(0.1))) | ~F.col("all")).count() == 0
