@@ -393,3 +393,10 @@ def test_samples_find_their_next_use_in_one_shuffle(spark):
 def test_digits_of_draws_are_compared_like_numbers(spark):
     rows = spark.range(2000).withColumn("few", W.drawn(3, F.col("id"), 0.1)).withColumn("all", W.drawn(3, F.col("id"), 1.0))
     assert rows.where((F.col("few") != (W.draw(3, F.col("id")) < W.below(0.1))) | ~F.col("all")).count() == 0
+
+
+def test_footprint_makes_its_gaps_once(spark):
+    trace = made(spark, [1, 2, 1, 3, 2, 2])
+    found = B.footprint(trace, spark.createDataFrame([("x", 2)], "program string, w long"))
+    assert "Generate" not in planned(found)
+    assert [(r.total, r.windows) for r in found.collect()] == [(9, 5)]
