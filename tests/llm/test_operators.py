@@ -442,3 +442,12 @@ def test_checkpoints_need_a_shared_folder():
         with pytest.raises(ValueError):
             common.shared_folder(context(master))
     assert common.shared_folder(context("yarn", "/shared")) == "/shared" and made == ["/shared"]
+
+
+def test_simhash_stage_frees_finished_steps_on_the_driver(spark, monkeypatch):
+    freed = []
+    monkeypatch.setattr(simhash.C, "release", lambda s: freed.append(s))
+    base = [f"w{k}" for k in range(60)]
+    rows = [(k, " ".join([*base[:59], f"end{k}"])) for k in range(4)] + [(9, "one other text of a few words")]
+    assert {x.doc_id for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()} == {0, 9}
+    assert len(freed) >= 3
