@@ -95,6 +95,7 @@ def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes it (0 to 3 rows); a document that is taken keeps its columns."""
+    C.give_back(spark)
     rows = docs.select(F.struct("*").alias("row"))
     times = mix(docs).groupBy(C.order_id(F.col("doc_id")).alias("_k"), F.col("source").alias("_s")).agg(F.first("times").alias("times")).where("times > 0")
     keyed = rows.join(times, (C.order_id(F.col("row.doc_id")) == F.col("_k")) & F.col("row.source").cast("string").eqNullSafe(F.col("_s")))

@@ -366,11 +366,12 @@ def wide_links(nodes: DataFrame, width: int, texts_of: Callable[[DataFrame], Dat
     ranked = first.join(degree, "fp")
     pivots = ranked.where("store").groupBy("key").agg(F.max_by(F.struct("fp", "wide", "n", "degree"), F.struct("degree", "fp")).alias("x")).select("key", "x.*")
     stars = ranked.alias("b").join(pivots.alias("a"), (F.col("a.key") == F.col("b.key")) & (F.struct("a.degree", "a.fp") > F.struct("b.degree", "b.fp")) & near)
+    C.give_back(nodes.sparkSession)
     stars = C.cut(stars.groupBy(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).agg(F.max("a.degree").alias("degree")))
     linked = C.cut(verified(stars.select("a", "b")).join(stars, ["a", "b"]))
     # the driver keeps the broadcasts and plans of finished steps until it collects its garbage
     del first, degree, ranked, pivots, stars
-    C.release(nodes.sparkSession)
+    C.give_back(nodes.sparkSession)
     # each node goes to the pivot of highest rank that it links to; ranks grow along the way, and a few jumps come near its end
     roots = linked.groupBy("b").agg(F.max(F.struct("degree", "a")).alias("x")).select(F.col("b").alias("fp"), F.col("x.a").alias("root"))
     for _ in range(3):
@@ -383,7 +384,7 @@ def wide_links(nodes: DataFrame, width: int, texts_of: Callable[[DataFrame], Dat
         part = C.cut(rows.alias("a").join(rows.alias("b"), same & near & ~earlier).select(F.col("a.fp").alias("a"), F.col("b.fp").alias("b")).distinct())
         found = part if found is None else found.unionByName(part)
         del rows, part
-        C.release(nodes.sparkSession)
+        C.give_back(nodes.sparkSession)
     return linked.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).unionByName(verified(found))
 
 
@@ -403,7 +404,7 @@ def near_groups(prints: DataFrame, limit: int = 3, width: int = 1, docs: DataFra
         nodes = wide.select("fp", F.col("_k").alias("lo"))
     roots = components(found).withColumnRenamed("node", "fp")
     if width > 1:
-        C.release(docs.sparkSession)
+        C.give_back(docs.sparkSession)
     rooted = C.cut(nodes.join(roots, "fp", "left").select("fp", "lo", F.coalesce("root", "fp").alias("root")))
     return rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component")), "root").select("fp", "root", "component")
 
@@ -430,6 +431,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     Groups are linked by a similarity of 0.8 of the sets of five-word shingles; fingerprints of 1,024 bits find the pairs.
     """
+    C.give_back(spark)
     prints = C.cut(fingerprints(docs, **STAGE))
     ids = prints.select("_k", "_t", F.xxhash64("fp").alias("fp"))
     groups = near_groups(prints, docs=docs, **STAGE)

@@ -451,3 +451,18 @@ def test_simhash_stage_frees_finished_steps_on_the_driver(spark, monkeypatch):
     rows = [(k, " ".join([*base[:59], f"end{k}"])) for k in range(4)] + [(9, "one other text of a few words")]
     assert {x.doc_id for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()} == {0, 9}
     assert len(freed) >= 3
+
+
+def test_simhash_stage_returns_free_memory_of_the_driver(spark, monkeypatch):
+    runtime, free, give_back = spark.sparkContext._jvm.java.lang.Runtime.getRuntime(), [], simhash.C.give_back
+
+    def measured(session):
+        give_back(session)
+        free.append(runtime.freeMemory() / runtime.totalMemory())
+
+    monkeypatch.setattr(simhash.C, "give_back", measured)
+    base = [f"w{k}" for k in range(60)]
+    rows = [(k, " ".join([*base[:59], f"end{k}"])) for k in range(4)] + [(9, "one other text of a few words")]
+    assert {x.doc_id for x in simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()} == {0, 9}
+    # a heap that a collection has left to itself is 60 to 70 % free
+    assert len(free) >= 5 and max(free) < 0.55
