@@ -400,3 +400,23 @@ def test_footprint_makes_its_gaps_once(spark):
     found = B.footprint(trace, spark.createDataFrame([("x", 2)], "program string, w long"))
     assert "Generate" not in planned(found)
     assert [(r.total, r.windows) for r in found.collect()] == [(9, 5)]
+
+
+def test_ladders_of_several_programs_are_those_of_each_alone(spark):
+    one, two = made(spark, [(t * t + t // 3) % 211 for t in range(2000)], "a"), made(spark, [t * 7 % 30 for t in range(900)], "b")
+    both = one.unionByName(two).withColumn("_d", F.expr("if(program = 'a', 50, 30)"))
+    sizes = spark.range(0, 220, 5).select(F.explode(F.array(F.lit("a"), F.lit("b"))).alias("program"), F.col("id").alias("c"))
+    for how in ({}, {"counter": "hll", "delta": 0.1}):
+        found = {(r.program, r.c): r.miss_ratio for r in B.counter_ladder(both, "_d", sizes, keys=["program"], **how).collect()}
+        alone = {(k, r.c): r.miss_ratio for k, trace, d in (("a", one, 50), ("b", two, 30)) for r in B.counter_ladder(trace, d, sizes.where(f"program = '{k}'"), **how).collect()}
+        assert found.keys() == alone.keys() and len(found) == 88
+        assert max(abs(found[k] - v) for k, v in alone.items()) < 1e-9
+
+
+def test_storage_table_has_every_method_for_every_trace(spark):
+    from misscurve.plans.workloads import wl_storage_table
+
+    rows = wl_storage_table(spark, "/root/testdata/sf0.001").collect()
+    methods = {"model", "random", "reservoir", "forward", "ladder_high", "ladder_low"}
+    assert {(r.program, r.method) for r in rows} == {(f"T{k}", m) for k in range(1, 8) for m in methods} and len(rows) == 42
+    assert all(0 <= r.mae < 0.5 for r in rows)
