@@ -420,3 +420,50 @@ def test_storage_table_has_every_method_for_every_trace(spark):
     methods = {"model", "random", "reservoir", "forward", "ladder_high", "ladder_low"}
     assert {(r.program, r.method) for r in rows} == {(f"T{k}", m) for k in range(1, 8) for m in methods} and len(rows) == 42
     assert all(0 <= r.mae < 0.5 for r in rows)
+
+
+def test_ranges_of_texts_equal_rows_of_words(spark, monkeypatch):
+    """Links, depths, sizes and sampled curves over many small ranges are those of the trace as rows."""
+    from misscurve.operators import ranged as R
+    from misscurve.plans.measures import log_sizes
+    from misscurve.plans.workloads import spoken
+
+    monkeypatch.setattr(R, "SPAN", 1500)
+    monkeypatch.setattr(R, "WIDTH", 64)
+    texts = [(k, [None, 3, 7, 7][k % 4], "ab"[k % 2], "x" if k % 5 else None, " ".join(str((k * j * j + j // 3) % (7 + 40 * (k % 3))) for j in range(k % 90))) for k in range(300)]
+    rows = spark.createDataFrame([(k * 40, turn, one, two, text) for k, turn, one, two, text in texts], "at long, turn long, one string, two string, text string")
+    small = R.ranged(rows, ["one", "two"], ["at", "turn"], F.expr("at div 1024"))
+    assert small.texts.select("part").distinct().count() > 4
+    each = rows.select(F.explode(F.array("one", "two")).alias("program"), "at", F.posexplode(F.split("text", " ")).alias("pos", "word")).where("program is not null")
+    plain = W.assign_clock(each, ["at", "pos"], F.col("at"), ["program"]).select("program", "t", F.xxhash64("word").alias("block")).localCheckpoint()
+    for way in ("backward", "forward"):
+        assert sorted(map(tuple, small.times(way).select("program", "t", "block", F.coalesce("rt", F.lit(0))).collect())) == sorted(map(tuple, H.reuse_times(plain, way).select("program", "t", "block", F.coalesce("rt", F.lit(0))).collect()))
+    found, right = (sorted((r.program, r.t, r.block, r.depth or 0) for r in X.stack_depths(t).collect()) for t in (small, plain))
+    assert found == right and len(found) > 10_000
+    sizes = log_sizes(plain).localCheckpoint()
+    assert sorted(log_sizes(small).collect()) == sorted(sizes.collect())
+    assert sorted(B.cold_share(small).collect()) == sorted(B.cold_share(plain).collect())
+    runs = F.array(*[F.struct(F.lit(r).alias("rate"), F.lit(s).alias("seed")) for r in (0.3, 0.01) for s in (1, 12)])
+    every = sizes.select("*", F.explode(runs).alias("x")).select("program", "c", "x.*")
+    curves = [sorted((r.program, r.rate, r.seed, r.c, int(r.misses), int(r.n), r.miss_ratio) for r in P.sweep(t, (0.3, 0.01), (1, 12), every).collect()) for t in (small, plain)]
+    assert curves[0] == curves[1] and len(curves[0]) > 900
+    for hist in (H.histogram_of(plain), H.reuse_histogram(H.reuse_times(plain, "forward").where("rt is not null"))):
+        for solve in (V.miss_curve, V.curve_from_estimated_depth):
+            both = [sorted((r.program, r.c, int(r.misses), r.miss_ratio) for r in solve(hist, sizes, **how).collect()) for how in ({}, {"lists": True})]
+            assert both[0] == both[1]
+    ids = spoken(spark, "/root/testdata/sf0.001").texts
+    assert ids.select(F.explode("places.program").alias("p")).distinct().count() > 5
+
+
+def test_draws_by_arrays_are_those_of_md5(spark):
+    from misscurve.operators.levels import draws
+
+    for seed, start in ((1, 0), (10, 99_990), (3, 10**12 - 40)):
+        right = [r.x for r in spark.range(start, start + 80).orderBy("id").select(W.draw(seed, F.col("id")).alias("x")).collect()]
+        assert draws(seed, start, 80).tolist() == right
+
+
+def test_words_in_ranges_are_not_shuffled_one_by_one(spark):
+    from misscurve.plans.workloads import spoken
+
+    assert "Generate" not in planned(X.stack_depths(spoken(spark, "/root/testdata/sf0.001")))
